@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
-from . import sharding, simhash
+from . import embeddings, linechunks, sharding, simhash, warc
 
 QUERIES = {
     "op2_sharding": sharding.op2_sharding,
+    "op3_line_dedup": linechunks.op3_line_dedup,
+    "op6_warc": warc.op6_warc,
+    "op7_embedding_dedup": embeddings.op7_embedding_dedup,
     "op8_simhash": simhash.op8_simhash,
 }
 ORACLES: dict[str, str] = {}
