@@ -52,7 +52,7 @@ def repeated_chunks(df: DataFrame, id_col: str = "doc_id", text_col: str = "text
     # 19 digits of position below the id in a decimal, which a hash aggregate can take the minimum of
     rank = F.coalesce(quoted(id_col).cast("decimal(20,0)"), F.lit("9223372036854775808").cast("decimal(20,0)"))
     cut = with_chunks(df.select(quoted(id_col).alias("id"), rank.alias("rank"), quoted(text_col).alias("text")), F.col("text"), "chunks", "w")
-    cut = cut.select("id", "rank", F.explode(F.filter("chunks", _weighty)).alias("c"))
+    cut = cut.select("id", "rank", F.explode_outer(F.filter("chunks", _weighty)).alias("c")).filter("c is not null")  # outer: see decontaminate.matches
     order = (F.col("rank") * F.lit(10**10).cast("decimal(11,0)") + F.col("c.at")).cast("decimal(38,0)")
     cut = cut.select("id", F.col("c.at").alias("at"), F.col("c.n").alias("n"), F.col("c.body").alias("body"), F.xxhash64("c.body").alias("h"), order.alias("place"))
     again = checkpointed(cut.groupBy("h").count().filter("count > 1").select("h"))

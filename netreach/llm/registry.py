@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from . import embeddings, linechunks, packing, quality, sharding, simhash, tokens, toxicity, warc
+from . import decontaminate, embeddings, linechunks, packing, quality, sharding, simhash, tokens, toxicity, warc
 
 QUERIES = {
     "op1_quality": quality.op1_quality,
+    "op10_decontamination": decontaminate.op10_decontamination,
     "op2_sharding": sharding.op2_sharding,
     "op3_line_dedup": linechunks.op3_line_dedup,
     "op4_packing": packing.op4_packing,

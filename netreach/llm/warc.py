@@ -19,6 +19,7 @@ from .sharding import HALF, part_of, splitters
 
 SHARD_BYTES = 64 << 20  #: payload bytes that a shard holds, about
 ROLL_BYTES = 16 << 20  #: compressed bytes at which a file is closed
+BROADCAST_CLASSES = 100_000  #: up to so many repeated payloads (60 bytes each) are broadcast, else joined by shuffle
 DATE = "1970-01-01T00:00:00Z"  #: the same on every run
 SOFTWARE = "netreach"
 
@@ -124,7 +125,8 @@ def write_archive(pages: DataFrame, folder: str, id_col: str = "page_id", url_co
     bounds = splitters(marks.select(key(F.col("page_id")).alias("key"), (F.col("size") + 512).alias("size")), shards, 0.01)
     again = marks.filter(F.col("size") >= least_revisit).groupBy("sha1", "size").agg(F.min("page_id").alias("first"), F.count("*").alias("times")).filter("times > 1")
     again = checkpointed(again.select(F.col("sha1"), F.col("first")))
-    rows = rows.withColumn("sha1", F.sha1("payload")).join(again, "sha1", "left")
+    side = F.broadcast(again) if again.count() <= BROADCAST_CLASSES else again
+    rows = rows.withColumn("sha1", F.sha1("payload")).join(side, "sha1", "left")
     rows = rows.withColumn("revisit", F.coalesce(~F.col("page_id").eqNullSafe(F.col("first")) & F.col("first").isNotNull(), F.lit(False)))
     rows = rows.withColumn("shard", part_of(key(F.col("page_id")), bounds)).select("shard", "page_id", "url", "payload", "sha1", "first", "revisit")
     dealt = rows.repartitionById(shards, F.col("shard")).sortWithinPartitions("shard", "page_id", "sha1", "url")
