@@ -9,7 +9,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import baselines, derive, index, keywords, measure, oracles, partition, query, results, service, sources
+from . import baselines, derive, index, keywords, measure, oracles, partition, query, relational, results, service, sources, streaming
 from .session import cut, shared_folder
 
 W8 = ["HOUSEHOLD", "NATION_3", "NATION_7"]
@@ -156,6 +156,31 @@ def work_counters(spark, sf_dir):
 
 
 
+def _stream(spark, sf_dir):
+    """Requests of two vocabulary keywords, by the event's number and by its user."""
+    asked = streaming.requests(streaming.events(spark, sf_dir))
+    return asked.withColumn("keywords", F.concat("keywords", F.array(F.concat(F.lit("v"), F.col("user_id") % 40))))
+
+
+def stream_gkrq(spark, sf_dir):
+    out = shared_folder(spark, "answers")
+    ix = saved_index(spark, sf_dir, tags="vocab")
+    streaming.answer(_stream(spark, sf_dir), ix, f"{out}/data", f"{out}/state").awaitTermination()
+    found = spark.read.parquet(f"{out}/data")
+    return found.groupBy("query_id").agg(F.count_distinct("node").alias("nodes"), F.sum("dist").alias("total_dist"))
+
+
+def stream_static_join(spark, sf_dir):
+    joined = streaming.replay(streaming.join_seeds(_stream(spark, sf_dir), saved_index(spark, sf_dir, tags="vocab")))
+    live = joined.groupBy("query_id", "part", "k").agg(F.count_distinct("keyword").alias("have")).filter("have = k")
+    return live.select("query_id", "part")
+
+
+_asked = "asked AS (SELECT event_id, ts, user_id, unnest(list_distinct(['v' || CAST(props ->> '$.k' AS BIGINT) % 40, 'v' || user_id % 40])) AS keyword, CAST(1000 + floor(value * 20) AS BIGINT) AS r FROM events)"
+_kinds = "kinds AS (SELECT event_id, count(*) AS k FROM asked GROUP BY 1)"
+_requests = "(SELECT event_id, ts, user_id, CAST(1000 + floor(value * 20) AS BIGINT) AS r FROM events)"
+_stream_sql = oracles.sql(oracles.STREET, oracles.ARCS, oracles.vocab(), _asked, _kinds, oracles.reach([f"v{j}" for j in range(40)], CAP), f"hit AS (SELECT event_id, node, c // {oracles.BIG} AS dist FROM asked JOIN reach USING (keyword) WHERE c // {oracles.BIG} <= r)", "fine AS (SELECT event_id, node FROM hit JOIN kinds USING (event_id) GROUP BY event_id, node, k HAVING count(*) = k)", then="SELECT event_id AS query_id, count(DISTINCT node) AS nodes, CAST(sum(dist) AS BIGINT) AS total_dist FROM hit SEMI JOIN fine USING (event_id, node) GROUP BY 1")
+
 SAME = oracles.costs(W8, 8000)
 _index_sql = [oracles.STREET, oracles.ARCS, oracles.pmap(*BLOCKS), oracles.CROSS, oracles.PORTALS, oracles.distances("SELECT node FROM portals", CAP), oracles.ENTRIES]
 _rank_sql = lambda key, extra="": oracles.sql(*SAME, then=f"SELECT node, 3 AS keywords, max_cost, CAST(sum_cost AS BIGINT) AS sum_cost, CAST(spread_key AS BIGINT) AS spread_key, row_number() OVER (ORDER BY {key}, node) AS rank FROM costs{extra}")
@@ -238,5 +263,13 @@ ENTRIES: dict[str, tuple[Callable, str | None]] = {
     "compare_pair": (lambda s, d: results.compare(query.run(saved_index(s, d), W8, 8000), _ranked(s, d), 1, 5), oracles.sql(*SAME, "ranked AS (SELECT row_number() OVER (ORDER BY max_cost, node) AS rank, node FROM costs)", "side AS (SELECT rank, f.* FROM found f JOIN ranked USING (node))", then="SELECT l.keyword, l.node AS left_node, l.dist AS left_dist, l.holder AS left_holder, r.node AS right_node, r.dist AS right_dist, r.holder AS right_holder, l.dist - r.dist AS gap FROM side l JOIN side r USING (keyword) WHERE l.rank = 1 AND r.rank = 5")),
     "wide_results": (lambda s, d: results.wide(query.run(saved_index(s, d), W8, 8000)).select("node", F.col("costs")["HOUSEHOLD"]["dist"].alias("household"), F.col("costs")["NATION_3"]["holder"].alias("nation_3_holder")), oracles.sql(*SAME[:-1], then="SELECT node, max(dist) FILTER (keyword = 'HOUSEHOLD') AS household, max(holder) FILTER (keyword = 'NATION_3') AS nation_3_holder FROM found GROUP BY node")),
     "file_roundtrip": (file_roundtrip, oracles.sql(*SAME, then="SELECT node, max_cost, CAST(sum_cost AS BIGINT) AS sum_cost, CAST(spread_key AS BIGINT) AS spread_key, row_number() OVER (ORDER BY max_cost, node) AS rank FROM costs")),
+    "stream_gkrq": (stream_gkrq, _stream_sql),
+    "stream_static_join": (stream_static_join, oracles.sql(*_index_sql, oracles.vocab(), _asked, _kinds, "seeds AS (SELECT part, keyword, min(dist) AS least FROM (SELECT e.part, t.keyword, e.dist FROM entries e JOIN tags t USING (node) WHERE e.node <> e.portal UNION ALL SELECT m.part, t.keyword, 0 FROM tags t JOIN pmap m USING (node)) GROUP BY 1, 2)", then="SELECT event_id AS query_id, part FROM asked JOIN seeds USING (keyword) JOIN kinds USING (event_id) WHERE least <= r GROUP BY event_id, part, k HAVING count(*) = k")),
+    "stream_tumbling": (lambda s, d: streaming.replay_complete(streaming.windowed(_stream(s, d), "1 day")).select(F.unix_seconds("start").alias("start"), "n", "r_sum"), f"SELECT CAST(epoch(date_trunc('day', ts)) AS BIGINT) AS start, count(*) AS n, CAST(sum(r) AS BIGINT) AS r_sum FROM {_requests} GROUP BY 1"),
+    "stream_sliding": (lambda s, d: streaming.replay_complete(streaming.windowed(_stream(s, d), "1 day", "6 hours")).select(F.unix_seconds("start").alias("start"), "n", "r_sum"), f"SELECT (CAST(floor(epoch(ts)) AS BIGINT) // 21600 - i) * 21600 AS start, count(*) AS n, CAST(sum(r) AS BIGINT) AS r_sum FROM {_requests}, range(0, 4) t(i) GROUP BY 1"),
+    "stream_session": (lambda s, d: streaming.replay_complete(streaming.sessions(_stream(s, d), "30 minutes")).groupBy("user_id").agg(F.count("*").alias("sessions"), F.max("n").alias("longest")), f"SELECT user_id, count(*) AS sessions, max(n) AS longest FROM (SELECT user_id, s, count(*) AS n FROM (SELECT user_id, sum(new) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS s FROM (SELECT user_id, ts, event_id, CASE WHEN ts < lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) + INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS new FROM {_requests})) GROUP BY 1, 2) GROUP BY 1"),
+    "stream_dedup": (lambda s, d: streaming.replay(streaming.dedup(_stream(s, d)).select("query_id", "r")), f"SELECT event_id AS query_id, r FROM {_requests}"),
+    "stream_follow_ups": (lambda s, d: streaming.replay(streaming.follow_ups(_stream(s, d))), "SELECT a.event_id AS first, b.event_id AS second FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 10 MINUTE"),
+    **relational.OPS,
     "explain_no_exchange": (explain_no_exchange, "SELECT 0 AS exchanges"),
 }

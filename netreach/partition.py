@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .network import RoadNetwork
-from .session import cut
+from .session import stored as cut
 
 
 def blocks(net: RoadNetwork, px: int, py: int) -> DataFrame:

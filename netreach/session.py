@@ -37,3 +37,11 @@ def cut(df):
     """Materialise df in the shared folder and drop its lineage."""
     shared_folder(df.sparkSession, "")
     return df.checkpoint(eager=True)
+
+
+def stored(df):
+    """df written to the shared folder as Parquet and read again. Unlike a checkpoint this also drops the constraints that
+    Catalyst knows of, which multiply in long loops of joins; the files stay until the folder is cleaned."""
+    path = shared_folder(df.sparkSession, "stored")
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
