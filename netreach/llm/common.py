@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import tempfile
+import uuid
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -48,27 +49,40 @@ def with_unique_prefix(df: DataFrame) -> str:
     return prefix
 
 
+def removed(spark: SparkSession, folder: str) -> None:
+    path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(folder)
+    path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+
+
 def connected_components(edges: DataFrame, jumps: int = 2) -> DataFrame:
     """Components of an undirected graph given as edges(a bigint, b bigint).
 
     Returns (id, component) for every id that has an edge to another; component is the smallest id reachable.
     Each round points every vertex at its smallest neighbour, shortens the pointers and contracts the graph, so the
     edges shrink until none is left; there is no limit on rounds. Edges with a null end and loops are ignored.
+    What a round makes is written as Parquet in the shared folder and dropped at the end: a checkpoint would carry along
+    the constraints that Catalyst has inferred, which multiply from round to round until planning takes minutes.
     """
+    spark = edges.sparkSession
+    folder = f"{shared_dir(spark)}/components-{uuid.uuid4().hex}"
+
+    def stored(df: DataFrame) -> DataFrame:
+        path = f"{folder}/{uuid.uuid4().hex}"
+        df.write.parquet(path)
+        return spark.read.schema(df.schema).parquet(path)
+
     edges = edges.select(F.col("a").cast("long").alias("a"), F.col("b").cast("long").alias("b")).filter("a <> b")
-    edges = checkpointed(edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct())
-    roots = None
+    edges = stored(edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct())
+    roots = edges.select(F.col("a").alias("id"), F.col("a").alias("component")).distinct()
     while not edges.isEmpty():
-        parent = edges.groupBy("a").agg(F.min("b").alias("b")).select(F.col("a").alias("id"), F.least("a", "b").alias("up"))
-        parent = checkpointed(parent)
+        parent = stored(edges.groupBy("a").agg(F.min("b").alias("b")).select(F.col("a").alias("id"), F.least("a", "b").alias("up")))
         for _ in range(jumps):
             above = parent.select(F.col("id").alias("up"), F.col("up").alias("top"))
-            parent = checkpointed(parent.join(above, "up").select("id", F.col("top").alias("up")))
+            parent = stored(parent.join(above, "up").select("id", F.col("top").alias("up")))
         left, right = parent.select(F.col("id").alias("a"), F.col("up").alias("ra")), parent.select(F.col("id").alias("b"), F.col("up").alias("rb"))
-        edges = checkpointed(edges.join(left, "a").join(right, "b").filter("ra <> rb").select(F.col("ra").alias("a"), F.col("rb").alias("b")).distinct())
-        if roots is None:
-            roots = parent.select("id", F.col("up").alias("component"))
-        else:
-            step = parent.select(F.col("id").alias("component"), "up")
-            roots = checkpointed(roots.join(step, "component", "left").select("id", F.coalesce("up", "component").alias("component")))
-    return roots if roots is not None else edges.select(F.col("a").alias("id"), F.col("b").alias("component"))
+        edges = stored(edges.join(left, "a").join(right, "b").filter("ra <> rb").select(F.col("ra").alias("a"), F.col("rb").alias("b")).distinct())
+        step = parent.select(F.col("id").alias("component"), "up")
+        roots = stored(roots.join(step, "component", "left").select("id", F.coalesce("up", "component").alias("component")))
+    roots = checkpointed(roots)
+    removed(spark, folder)
+    return roots
