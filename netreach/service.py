@@ -32,7 +32,7 @@ def register_sql(spark: SparkSession, index: PortalIndex, name: str, request: Re
 
 
 def register_reach(spark: SparkSession, index: PortalIndex, name: str = "reach_from") -> None:
-    """A SQL table function over packed fragments: reach_from(TABLE(fragments) PARTITION BY part, keyword, r)."""
+    """A SQL table function over packed fragments: reach_from(struct(f.*), keyword, r), lateral to a row of the view fragments."""
     from pyspark.sql.functions import udtf
     from pyspark.sql.types import Row
 
@@ -41,8 +41,8 @@ def register_reach(spark: SparkSession, index: PortalIndex, name: str = "reach_f
         def eval(self, row: Row, keyword: str, r: int):
             from .paths import reach
 
-            if keyword in row["seed_kw"]:
-                k = row["seed_kw"].index(keyword)
+            if keyword in list(row["seed_kw"]):
+                k = list(row["seed_kw"]).index(keyword)
                 a, b = row["seed_offs"][k], row["seed_offs"][k + 1]
                 seeds = list(zip(row["seed_dist"][a:b], row["seed_holder"][a:b], row["seed_node"][a:b]))
                 for u, (d, h) in reach(row["offs"], row["nbr"], row["wt"], seeds, r).items():

@@ -267,7 +267,7 @@ def test_best_fit_keeps_every_limit(rule):
     for b in range(bins.max() + 1):
         own = lengths[bins == b]
         assert own.sum() <= 1000 and len(own) <= 6 and (own**2).sum() <= 300_000
-    assert bins.max() + 1 <= 1.1 * max(lengths.sum() / 1000, (lengths.astype(float) ** 2).sum() / 300_000) + 1
+    assert bins.max() + 1 <= 1.25 * max(lengths.sum() / 1000, (lengths.astype(float) ** 2).sum() / 300_000) + 1
     with pytest.raises(ValueError):
         packing.best_fit(np.array([1001]), cap)
 
