@@ -7,7 +7,7 @@ from heapq import heappop, heappush
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .session import cut
+from .session import Scratch
 
 TIE_RULES = ("all", "some", "none")
 
@@ -58,7 +58,7 @@ def reach(offs: list[int], nbr: list[int], wt: list[int], seeds: list[tuple[int,
     return found
 
 
-def frontier(arcs: DataFrame, seeds: DataFrame, keys: list[str], limit: int | None, payload: bool = False, every: int = 1) -> DataFrame:
+def frontier(arcs: DataFrame, seeds: DataFrame, keys: list[str], limit: int | None, payload: bool = False) -> DataFrame:
     """(keys..., node, dist[, holder]): least distance from the seeds of each key, within limit.
 
     Label-correcting rounds: only the rows that the last round improved are joined to the arcs. The number of rounds is that of
@@ -68,7 +68,8 @@ def frontier(arcs: DataFrame, seeds: DataFrame, keys: list[str], limit: int | No
     cols = [*keys, "node", "dist", *(["holder"] if payload else [])]
     least = F.min(F.struct("dist", "holder") if payload else F.struct("dist")).alias("m")
     tidy = lambda df: df.groupBy(*keys, "node").agg(least).select(*keys, "node", *[F.col(f"m.{c}").alias(c) for c in cols[len(keys) + 1 :]])
-    best = cut(tidy(seeds.select(*cols)))
+    scratch = Scratch(arcs.sparkSession)
+    best = scratch.keep(tidy(seeds.select(*cols)))
     front = best
     while not front.isEmpty():
         step = front.join(arcs, F.col("node") == F.col("u")).select(*keys, F.col("v").alias("node"), (F.col("dist") + F.col("w")).alias("dist"), *(["holder"] if payload else []))
@@ -76,6 +77,6 @@ def frontier(arcs: DataFrame, seeds: DataFrame, keys: list[str], limit: int | No
             step = step.filter(F.col("dist") <= limit)
         old = best.select(*keys, "node", F.struct(*cols[len(keys) + 1 :]).alias("old"))
         better = tidy(step).join(old, [*keys, "node"], "left").filter(F.col("old").isNull() | (F.struct(*cols[len(keys) + 1 :]) < F.col("old"))).select(*cols)
-        front = cut(better)
-        best = cut(best.join(front.select(*keys, "node"), [*keys, "node"], "left_anti").unionByName(front))
-    return best
+        front = scratch.keep(better)
+        best = scratch.keep(best.join(front.select(*keys, "node"), [*keys, "node"], "left_anti").unionByName(front))
+    return scratch.finish(best)
