@@ -198,7 +198,7 @@ def _batch_sql() -> str:
     return oracles.sql(oracles.STREET, oracles.ARCS, oracles.vocab(), oracles.reach(words, 8000), f"asked(query_id, keyword) AS (VALUES {asked})", "hit AS (SELECT query_id, node, c FROM asked JOIN reach USING (keyword))", "fine AS (SELECT query_id, node FROM hit GROUP BY 1, 2 HAVING count(*) = 4)", then=f"SELECT CAST(query_id AS BIGINT) AS query_id, count(DISTINCT node) AS nodes, CAST(sum(c // {oracles.BIG}) AS BIGINT) AS total_dist, CAST(sum(c % {oracles.BIG}) AS BIGINT) AS holder_sum FROM hit SEMI JOIN fine USING (query_id, node) GROUP BY 1")
 
 
-_cost_sql = lambda then: oracles.sql(oracles.STREET, oracles.ARCS, f"tags(keyword, node) AS (VALUES {', '.join(str(x) for x in SETS)})", oracles.reach([str(s) for s in range(5)], CAP).replace("IN ('0', '1', '2', '3', '4')", "IN (0, 1, 2, 3, 4)"), then=then)
+_cost_sql = lambda then: oracles.sql(oracles.STREET, oracles.ARCS, f"given(keyword, node) AS (VALUES {', '.join(str(x) for x in SETS)})", "tags AS (SELECT keyword, node FROM given SEMI JOIN nodes USING (node))", oracles.reach([str(s) for s in range(5)], CAP).replace("IN ('0', '1', '2', '3', '4')", "IN (0, 1, 2, 3, 4)"), then=then)
 
 #: name -> (query, SQL or None where SQL cannot express it)
 ENTRIES: dict[str, tuple[Callable, str | None]] = {
@@ -231,7 +231,7 @@ ENTRIES: dict[str, tuple[Callable, str | None]] = {
     "index_counts": (lambda s, d: measure.index_counts(saved_index(s, d)), oracles.sql(*_index_sql, then="SELECT part, entries, self_entries, coalesce(shortcuts, 0) AS shortcuts FROM (SELECT part, count(*) AS entries, count(*) FILTER (node = portal) AS self_entries FROM entries GROUP BY part) LEFT JOIN (SELECT part, count(*) AS shortcuts FROM shortcuts GROUP BY part) USING (part)")),
     "index_seed_table": (lambda s, d: saved_index(s, d).seed, oracles.sql(*_index_sql, oracles.TAGS, "rows AS (SELECT e.part, t.keyword, e.portal AS node, e.dist, t.node AS holder FROM entries e JOIN tags t USING (node) WHERE e.node <> e.portal UNION ALL SELECT m.part, t.keyword, t.node, 0, t.node FROM tags t JOIN pmap m USING (node))", then=f"SELECT part, keyword, node, min(dist * {oracles.BIG} + holder) // {oracles.BIG} AS dist, min(dist * {oracles.BIG} + holder) % {oracles.BIG} AS holder FROM rows GROUP BY 1, 2, 3")),
     "index_size_grid": (index_size_grid, _grid_sql()),
-    "point_distance": (point_distance, oracles.sql(oracles.STREET, oracles.ARCS, "pairs AS (SELECT DISTINCT i * 37 % 1500 AS u, (i * 37 + i % 9 * 3) % 1500 AS p FROM range(0, 400) t(i))", oracles.distances("SELECT u AS node FROM pairs", CAP), then="SELECT u, p, d AS dist FROM pairs JOIN pd ON portal = u AND node = p")),
+    "point_distance": (point_distance, oracles.sql(oracles.STREET, oracles.ARCS, "pairs AS (SELECT DISTINCT i * 37 % 1500 AS u, (i * 37 + i % 9 * 3) % 1500 AS p FROM range(0, 400) t(i))", oracles.distances("SELECT u AS node FROM pairs WHERE u IN (SELECT node FROM nodes)", CAP), then="SELECT u, p, d AS dist FROM pairs JOIN pd ON portal = u AND node = p")),
     "spatial_cost": (spatial_cost, _cost_sql(f"SELECT CAST(keyword AS BIGINT) AS set_id, node, c // {oracles.BIG} AS dist, c % {oracles.BIG} AS holder FROM reach")),
     "spatial_cost_pair": (spatial_cost_pair, _cost_sql(f"SELECT node, c // {oracles.BIG} AS dist FROM reach WHERE keyword = 0")),
     "reach_single": (lambda s, d: query.reach_single(saved_index(s, d), "NATION_3", 8000).select("node", "dist", "holder"), oracles.sql(oracles.STREET, oracles.ARCS, oracles.TAGS, oracles.reach(["NATION_3"], 8000), then=f"SELECT node, c // {oracles.BIG} AS dist, c % {oracles.BIG} AS holder FROM reach")),

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from . import results, sources
 from .index import PortalIndex
@@ -32,7 +33,7 @@ def register_sql(spark: SparkSession, index: PortalIndex, name: str, request: Re
 
 
 def register_reach(spark: SparkSession, index: PortalIndex, name: str = "reach_from") -> None:
-    """A SQL table function over packed fragments: reach_from(struct(f.*), keyword, r), lateral to a row of the view fragments."""
+    """A SQL table function over packed fragments: reach_from(fragment, keyword, r), lateral to the view fragments."""
     from pyspark.sql.functions import udtf
     from pyspark.sql.types import Row
 
@@ -49,4 +50,4 @@ def register_reach(spark: SparkSession, index: PortalIndex, name: str = "reach_f
                     yield row["ids"][u], d, h
 
     spark.udtf.register(name, ReachFrom)
-    index.fragments.createOrReplaceTempView("fragments")
+    index.fragments.select(F.struct("*").alias("fragment")).createOrReplaceTempView("fragments")

@@ -214,7 +214,7 @@ def test_files_and_sources(spark, tmp_path, toy):
     service.register_sql(spark, again, "answers", query.Request(0, ("a",), 4))
     assert spark.sql("select count(distinct node) from answers").first()[0] == 4
     service.register_reach(spark, again)
-    got = spark.sql("select r.node from fragments f, lateral reach_from(struct(f.*), 'a', cast(4 as bigint)) r")
+    got = spark.sql("select r.node from fragments f, lateral reach_from(f.fragment, 'a', cast(4 as bigint)) r")
     assert {r["node"] for r in got.collect()} == {1, 6, 10, 14}
     keywords.save(inv, str(tmp_path / "inv"))
     assert keywords.postings(spark.read.parquet(str(tmp_path / "inv")), ["b"]).count() == 2
