@@ -10,7 +10,7 @@ from .common import checkpointed, quoted, table, with_unique_prefix
 WINDOW = 5  #: words in a template window
 SHARE = 0.6  #: share of an item's windows that a document must hold in one alignment
 DRIFT = 4  #: how far, in words, windows of one passage may have moved against each other
-BROADCAST_WINDOWS = 1_000_000  #: benchmarks of up to so many windows are broadcast; larger ones are joined by shuffle
+BROADCAST_WINDOWS = 1_000_000  #: up to so many benchmark windows, or hashes of texts with hits, are broadcast; more are joined by shuffle
 
 # Words of units and number words that become placeholders.
 UNITS = "mm cm km kg mg ml kb mb gb tb hz khz mhz ghz inch inches foot feet mile miles meter meters metre metres gram grams kilogram kilograms liter liters litre litres second seconds minute minutes hour hours day days week weeks month months year years dollar dollars euro euros cent cents percent degree degrees"
@@ -83,7 +83,8 @@ def matches(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_
 
     # slots: only documents that hold an item's windows are read again
     few = checkpointed(runs.select("row").distinct())
-    again = templates(source.join(few, "row", "left_semi").dropDuplicates(["id", "row"]), F.col("text"), "d").select(F.col("id").alias("d_id"), F.col("row").alias("d_row"), "d_both")
+    chosen = F.broadcast(few) if few.count() <= BROADCAST_WINDOWS else few
+    again = templates(source.join(chosen, "row", "left_semi").dropDuplicates(["id", "row"]), F.col("text"), "d").select(F.col("id").alias("d_id"), F.col("row").alias("d_row"), "d_both")
     joined = runs.join(again, (F.col("row") == F.col("d_row")) & F.col("id").eqNullSafe(F.col("d_id"))).join(side(items.select("item", "version", "b_both")), ["item", "version"])
     places = F.explode(F.array_distinct(F.flatten(F.transform("found", lambda b: F.sequence(b, b + width - 1)))))
     pair = joined.select(*key, "shift", "matched_windows", "b_both", "d_both", places.alias("b"))
