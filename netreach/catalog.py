@@ -62,7 +62,8 @@ def _ranked(spark, sf_dir, by="max"):
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _ranked(spark, sf_dir)
+    """The site-selection query at the index's cap, ranked."""
+    return results.rank(query.run(saved_index(spark, sf_dir), W8, CAP))
 
 
 def _build(method: str, part: str, tie_rule: str = "all") -> Callable:

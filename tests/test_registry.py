@@ -19,5 +19,5 @@ def test_query_equals_sql(spark, duck, name):
 def test_entry_and_contract(spark):
     import __spark_entry__ as e
 
-    assert e.entry(spark).count() >= 0
+    assert e.entry(spark).count() > 0
     assert set(e.oracle_sql()) <= set(e.queries())
