@@ -8,42 +8,55 @@ from pyspark.sql import functions as F
 from .common import checkpointed, quoted, table, with_unique_prefix, without
 
 WINDOW = 2  #: lines under the rolling hash
-DIVISOR = 2  #: one line in so many ends a chunk, on average
+DIVISOR = 2  #: one line in so many is a hit, on average
 MOST_LINES = 64  #: a chunk ends here at the latest
 LEAST_LINES = 2  #: shorter chunks are not multi-line ...
 LEAST_WORDS = 50  #: ... and stay unless they have so many words
 
 
+def _heavy(text: Column) -> Column:
+    """Whether the text has LEAST_WORDS words; most lines are told by their length."""
+    return (F.length(text) >= 2 * LEAST_WORDS - 1) & (F.size(F.split(F.trim(text), r"\s+")) >= LEAST_WORDS)
+
+
 def with_chunks(df: DataFrame, text: Column, name: str, prefix: str) -> DataFrame:
     """df plus column name, array<struct<at int, n int, body string>>: the text's lines in chunks; joined with newlines they
     are the text. Null for a null text.
 
-    A chunk ends after a line when the hash rolled over the hashes of the last WINDOW lines is 0 modulo DIVISOR, so equal
-    runs of lines are cut alike wherever they stand; runs without such a line are cut after MOST_LINES. Each step is a column
-    of its own, for a lambda computes anew whatever it does not take from one.
+    A line is a hit when the hash rolled over the hashes of the last WINDOW lines is 0 modulo DIVISOR; a chunk ends after a hit
+    that follows no hit. So chunks have two lines at least, but for those at a text's ends and beside long lines, and equal
+    runs of lines are cut alike wherever they stand. Runs without such a line are cut after MOST_LINES. A line of LEAST_WORDS words is a chunk of its own, so that a long passage is
+    cut out alike between any neighbours. Each step is a column of its own, for a lambda computes anew whatever it does not
+    take from one.
     """
-    lines, hashes, starts, spans = (F.col(f"{prefix}_{x}") for x in ("lines", "hashes", "starts", "spans"))
+    lines, hashes, hits, heavy, starts, spans = (F.col(f"{prefix}_{x}") for x in ("lines", "hashes", "hits", "heavy", "starts", "spans"))
 
-    def ends_before(i):
-        terms = [F.coalesce(F.get(hashes, i - k - 1), F.lit(0)) * 31**k for k in range(WINDOW)]
+    def hit(i):
+        terms = [F.coalesce(F.get(hashes, i - k), F.lit(0)) * 31**k for k in range(WINDOW)]
         return F.pmod(F.shiftright(F.xxhash64(sum(terms[1:], terms[0])), 7), F.lit(DIVISOR)) == 0
 
+    def ends_before(i):
+        edge = F.get(hits, i - 1) & ~F.coalesce(F.get(hits, i - 2), F.lit(False))
+        return F.get(heavy, i - 1) | F.get(heavy, i) | edge
+
     def pieces(a, b):
         return F.transform(F.sequence(a, b - 1, F.lit(MOST_LINES)), lambda i: F.struct(i.alias("at"), F.least(F.lit(MOST_LINES), b - i).alias("n")))
 
     df = df.withColumn(f"{prefix}_lines", F.split(text, "\n", -1))
     df = df.withColumn(f"{prefix}_hashes", F.transform(lines, lambda x: F.xxhash64(x).bitwiseAND(0xFFFFFFFF)))
+    df = df.withColumn(f"{prefix}_hits", F.transform(hashes, lambda _, i: hit(i)))
+    df = df.withColumn(f"{prefix}_heavy", F.transform(lines, _heavy))
     df = df.withColumn(f"{prefix}_starts", F.filter(F.sequence(F.lit(0), F.size(lines) - 1), lambda i: (i == 0) | ends_before(i)))
     df = df.withColumn(f"{prefix}_spans", F.flatten(F.transform(starts, lambda a, k: pieces(a, F.coalesce(F.get(starts, k + 1), F.size(lines))))))
     body = lambda c: F.array_join(F.slice(lines, c["at"] + 1, c["n"]), "\n")
     df = df.withColumn(name, F.transform(spans, lambda c: F.struct(c["at"].alias("at"), c["n"].alias("n"), body(c).alias("body"))))
-    return df.drop(*[f"{prefix}_{x}" for x in ("lines", "hashes", "starts", "spans")])
+    return df.drop(*[f"{prefix}_{x}" for x in ("lines", "hashes", "hits", "heavy", "starts", "spans")])
 
 
 def _weighty(chunk: Column) -> Column:
     """Chunks that may be removed: several lines, not all blank, or a line of many words."""
     several = (chunk["n"] >= LEAST_LINES) & (F.length(F.trim(F.translate(chunk["body"], "\n", " "))) > 0)
-    return several | (F.size(F.split(F.trim(chunk["body"]), r"\s+")) >= LEAST_WORDS)
+    return several | _heavy(chunk["body"])
 
 
 def repeated_chunks(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

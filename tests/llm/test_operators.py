@@ -168,6 +168,16 @@ def test_line_dedup_equals_brute_force(spark, docs):
         assert got[i] == "\n".join(keep)
 
 
+def test_long_passages_go_whatever_their_neighbours(spark):
+    rng = random.Random(5)
+    passage = " ".join(f"w{i}" for i in range(55))
+    own = [["\n".join(f"own {rng.random()}" for _ in range(rng.randrange(4))) for _ in "ab"] for _ in range(60)]
+    rows = [(i, "\n".join(x for x in (a, passage, b) if x)) for i, (a, b) in enumerate(own)]
+    got = {r["doc_id"]: r["text"] for r in linechunks.drop_repeated_chunks(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()}
+    assert got[0] == rows[0][1]
+    assert all(got[i] == "\n".join(x for x in own[i] if x) for i in range(1, 60))
+
+
 def test_line_dedup_of_odd_rows(spark, clashing):
     out = linechunks.drop_repeated_chunks(clashing)
     assert out.count() == len(ODD) and set(out.columns) == set(clashing.columns)
