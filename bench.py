@@ -49,7 +49,9 @@ def main() -> None:
         shared = baselines.share(net)
         inv = inv.cache()
         without = [lambda w=w: baselines.unindexed(net, inv, w, 8000, shared=shared) for w in catalog.draws()]
-        a, b = measure.timed(with_index), measure.timed(without[:10])
+        if n == sizes[0]:  # both methods run once over all queries untimed, so that no size pays for what the session compiles
+            measure.timed(with_index), measure.timed(without)
+        a, b = measure.timed(with_index), measure.timed(without)
         measures["exp1"].append({"nodes": n, "index_mean_s": round(a["mean"], 4), "unindexed_mean_s": round(b["mean"], 4), "build_s": round(seconds + more, 2)})
         if n == default:
             took |= {"index_build": seconds + more, "gkrq_k4_mean_of_20": a["mean"], "unindexed_k4_mean": b["mean"]}

@@ -13,9 +13,9 @@ from .query import InvalidRequest
 
 
 def _common(found: DataFrame, k: int) -> DataFrame:
-    """Rows of the nodes that all k keywords reach."""
-    full = found.groupBy("node").agg(F.count("*").alias("k")).filter(F.col("k") == k).select("node")
-    return found.join(full, "node", "left_semi").select("node", "keyword", "dist", "holder")
+    """Rows of the nodes that all k keywords reach. A node's rows, one a keyword, meet in one shuffle, so `found` is computed once."""
+    met = found.groupBy("node").agg(F.collect_list(F.struct("keyword", "dist", "holder")).alias("rows"))
+    return met.filter(F.size("rows") == k).select("node", F.inline("rows"))
 
 
 def _words(keywords: list[str], r: int) -> list[str]:
