@@ -20,8 +20,9 @@ EDGE = ".,;:!?\"'()[]{}<>*`-+$€£#"
 
 
 def templates(df: DataFrame, text: Column, prefix: str) -> DataFrame:
-    """df plus {prefix}_both, array<struct<w, t>>: the text's words without edge marks and what stands for them in a
-    template, i.e. <num>, <unit>, <name> (a capital inside a sentence) or the word in lower case.
+    """df plus {prefix}_both, array<struct<w, t, ht, hf>>: the text's words without edge marks, what stands for them in a
+    template, i.e. <num>, <name> (a capital inside a sentence), <unit> or the word in lower case, and two hashes: of this,
+    and of what stands there if names are not told but stay words in lower case, which no capitals can change.
 
     Lambdas see one word and its neighbour only, never a whole array, so the work is linear in the text; each step is a
     column of its own, which Catalyst computes once.
@@ -33,28 +34,41 @@ def templates(df: DataFrame, text: Column, prefix: str) -> DataFrame:
         lower, word = z["l"], z["w"]
         number = ((lower >= "0") & (lower < ":") & lower.rlike("^[0-9][0-9.,:/%-]*$")) | lower.isin(NUMBERS.split())
         name = (word != lower) & ~z["first"] & word.rlike(r"^\p{Lu}.")
-        return F.struct(word.alias("w"), F.when(number, F.lit("<num>")).when(name, F.lit("<name>")).when(lower.isin(UNITS.split()), F.lit("<unit>")).otherwise(lower).alias("t"))
+        folded = F.when(number, F.lit("<num>")).when(lower.isin(UNITS.split()), F.lit("<unit>")).otherwise(lower)
+        return F.struct(word.alias("w"), name.alias("name"), folded.alias("f"))
+
+    def hashed(z):
+        t = F.when(z["name"] & (z["f"] != "<num>"), F.lit("<name>")).otherwise(z["f"])
+        return F.struct(z["w"].alias("w"), t.alias("t"), F.xxhash64(t).alias("ht"), F.xxhash64(z["f"]).alias("hf"))
 
     df = df.withColumn(f"{prefix}_raw", F.split(F.replace(text, F.lit("\n"), F.lit(" . ")), r"\s+"))
     df = df.withColumn(f"{prefix}_bare", F.transform(raw, lambda w: F.trim(w, F.lit(EDGE))))
     before = F.slice(F.concat(F.array(F.lit(True)), F.transform(raw, ends)), 1, F.size(raw))
     zipped = F.arrays_zip(bare.alias("w"), F.transform(bare, F.lower).alias("l"), before.alias("first"))
-    df = df.withColumn(f"{prefix}_both", F.transform(F.filter(zipped, lambda z: z["w"] != ""), kind))
-    return df.drop(f"{prefix}_raw", f"{prefix}_bare")
+    df = df.withColumn(f"{prefix}_kinds", F.transform(F.filter(zipped, lambda z: z["w"] != ""), kind))
+    df = df.withColumn(f"{prefix}_both", F.transform(f"{prefix}_kinds", hashed))
+    return df.drop(f"{prefix}_raw", f"{prefix}_bare", f"{prefix}_kinds")
 
 
 def windows(both: Column, width: int = WINDOW) -> Column:
-    """array<bigint>: a hash of the templates in each window of `width` words; of the whole where there are fewer."""
+    """array<struct<h, g>>: hashes of each window of `width` words, of the whole where there are fewer: h of the templates,
+    g of the words in lower case with numbers and units alone replaced."""
     shifted = [F.slice(both, k + 1, F.greatest(F.size(both) - F.lit(k), F.lit(0))).alias(f"x{k}") for k in range(width)]
-    hashed = F.transform(F.arrays_zip(*shifted), lambda z: F.xxhash64(*[z[f"x{k}"]["t"] for k in range(width)]))
+    hashed = F.transform(F.arrays_zip(*shifted), lambda z: F.struct(*[F.xxhash64(*[z[f"x{k}"][x] for k in range(width)]).alias(y) for x, y in (("ht", "h"), ("hf", "g"))]))
     return F.slice(hashed, 1, F.greatest(F.size(both) - F.lit(width - 1), F.least(F.size(both), F.lit(1))))
 
 
+def _either(window: Column) -> Column:
+    """A window's hashes, one a row; windows without names have but one."""
+    return F.explode(F.when(window["h"] == window["g"], F.array(window["h"])).otherwise(F.array(window["h"], window["g"]))).alias("h")
+
+
 def matches(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text", width: int = WINDOW, share: float = SHARE) -> DataFrame:
     """(id, item, matched_windows, item_windows, same_slots, slots, verbatim): benchmark items found in documents.
 
     Both texts become templates (numbers, units and names are placeholders), and windows of templates are joined on their
-    hashes. A document holds an item if at least `share` of the item's windows are found in it along one alignment, give or
+    hashes. Since capitals tell names, every window is looked up in lower case too, with its names as words, and is found if
+    either agrees: so copies in other capitals are held. A document holds an item if at least `share` of the item's windows are found in it along one alignment, give or
     take DRIFT words, and the slots along the alignment's main diagonal are filled consistently: one value in the item always
     meets one value in the document, and the other way round. verbatim: all slots hold the item's own values. All windows of
     all documents are looked up. Null and empty texts hold nothing; items of fewer words than a window count as one window.
@@ -64,14 +78,14 @@ def matches(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_
     items = templates(benchmark.select(quoted(item_col).alias("item"), quoted(item_text).alias("text")).filter("item is not null and text is not null").dropDuplicates(), F.col("text"), "b").drop("text")
     items = items.withColumn("b_windows", windows(F.col("b_both"), width)).filter(F.size("b_windows") > 0)
     items = checkpointed(items.withColumn("item_windows", F.size("b_windows")).withColumn("version", F.xxhash64("b_both")))
-    wanted = checkpointed(items.select("item", "version", "item_windows", F.posexplode("b_windows").alias("b_at", "h")))
+    wanted = checkpointed(items.select("item", "version", "item_windows", F.posexplode("b_windows").alias("b_at", "c")).select("item", "version", "item_windows", "b_at", _either(F.col("c"))))
     small = wanted.count() <= BROADCAST_WINDOWS
     side = F.broadcast if small else (lambda x: x)
     key = ["id", "row", "item", "version", "item_windows"]
 
     source = docs.select(quoted(id_col).alias("id"), quoted(text_col).alias("text")).filter("text is not null").withColumn("row", F.xxhash64("text"))
     told = templates(source, F.col("text"), "d").withColumn("d_windows", windows(F.col("d_both"), width))
-    hits = told.select("id", "row", F.posexplode_outer("d_windows").alias("d_at", "h")).join(side(wanted.select("h").distinct()), "h", "left_semi")
+    hits = told.select("id", "row", F.posexplode_outer("d_windows").alias("d_at", "c")).select("id", "row", "d_at", _either(F.col("c"))).join(side(wanted.select("h").distinct()), "h", "left_semi")
     # (an outer explode: for the inner one Catalyst would compute the windows once more, to filter by their number)
     hits = hits.join(side(wanted), "h").select(*key, "b_at", (F.col("d_at") - F.col("b_at")).alias("shift"))
     lines = hits.groupBy(*key, "shift").agg(F.collect_set("b_at").alias("found"))
@@ -89,7 +103,9 @@ def matches(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_
     places = F.explode(F.array_distinct(F.flatten(F.transform("found", lambda b: F.sequence(b, b + width - 1)))))
     pair = joined.select(*key, "shift", "matched_windows", "b_both", "d_both", places.alias("b"))
     pair = pair.select(*key, "shift", "matched_windows", F.get("b_both", F.col("b")).alias("x"), F.get("d_both", (F.col("b") + F.col("shift")).cast("int")).alias("y"))
-    slot = F.when(F.col("x.t").isin("<num>", "<unit>", "<name>") & (F.col("x.t") == F.col("y.t")), F.col("x.t"))
+    # a name that the document's capitals do not tell was met as a word, so it holds the item's own value
+    alike = (F.col("x.t") == F.col("y.t")) | (F.lower("x.w") == F.lower("y.w"))
+    slot = F.when(F.col("x.t").isin("<num>", "<unit>", "<name>") & alike, F.col("x.t"))
     pair = pair.select(*key, "shift", "matched_windows", F.concat(slot, F.lower("x.w")).alias("theirs"), F.concat(slot, F.lower("y.w")).alias("ours")).distinct()
     counted = pair.groupBy(*key, "shift", "matched_windows").agg(F.count("theirs").alias("slots"), F.count_distinct("theirs").alias("left"), F.count_distinct("ours").alias("right"), F.count_if(F.col("theirs") == F.col("ours")).alias("same_slots"))
     fine = counted.filter("slots = left and slots = right").withColumn("verbatim", F.col("slots") == F.col("same_slots"))

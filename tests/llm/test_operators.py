@@ -391,6 +391,13 @@ def test_reparameterised_questions(spark):
     assert {(r["id"], r["verbatim"]) for r in got.collect()} == {(1, True), (2, False)}
 
 
+def test_copies_in_other_capitals(spark):
+    question = "A farmer called Alice Brown sells 12 crates to Bob and then 12 crates to Carol Gray for 7 dollars each, how much does Alice earn"
+    rows = [(1, f"INTRO. {question.upper()}. MORE"), (2, f"intro. {question.title()}. More"), (3, f"intro {question.lower()} more"), (4, question.upper().replace("12 CRATES TO BOB", "35 CRATES TO BOB"))]
+    got = decontaminate.matches(spark.createDataFrame(rows, "doc_id bigint, text string"), spark.createDataFrame([(0, question)], "item_id bigint, text string")).collect()
+    assert {(r["id"], r["verbatim"]) for r in got} == {(1, True), (2, True), (3, True)} and all(r["matched_windows"] == r["item_windows"] for r in got)
+
+
 def test_decontamination_of_odd_rows(spark, clashing):
     bench = spark.createDataFrame([(1, "a b c d e"), (2, None), (3, "")], "item_id bigint, text string").withColumn("h", F.lit(1))
     kept = decontaminate.drop_contaminated(clashing, bench)
