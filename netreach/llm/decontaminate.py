@@ -70,7 +70,7 @@ def matches(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_
     hashes. Since capitals tell names, every window is looked up in lower case too, with its names as words, and is found if
     either agrees: so copies in other capitals are held. A document holds an item if at least `share` of the item's windows are found in it along one alignment, give or
     take DRIFT words, and the slots along the alignment's main diagonal are filled consistently: one value in the item always
-    meets one value in the document, and the other way round. verbatim: all slots hold the item's own values. All windows of
+    meets one value in the document; two values of the item may meet the same one. verbatim: all slots hold the item's own values. All windows of
     all documents are looked up. Null and empty texts hold nothing; items of fewer words than a window count as one window.
     Items without an id are left out. Repeated rows give one result; so do texts that share a null id. Texts that share an id
     are read as one document's parts.
@@ -107,8 +107,8 @@ def matches(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_
     alike = (F.col("x.t") == F.col("y.t")) | (F.lower("x.w") == F.lower("y.w"))
     slot = F.when(F.col("x.t").isin("<num>", "<unit>", "<name>") & alike, F.col("x.t"))
     pair = pair.select(*key, "shift", "matched_windows", F.concat(slot, F.lower("x.w")).alias("theirs"), F.concat(slot, F.lower("y.w")).alias("ours")).distinct()
-    counted = pair.groupBy(*key, "shift", "matched_windows").agg(F.count("theirs").alias("slots"), F.count_distinct("theirs").alias("left"), F.count_distinct("ours").alias("right"), F.count_if(F.col("theirs") == F.col("ours")).alias("same_slots"))
-    fine = counted.filter("slots = left and slots = right").withColumn("verbatim", F.col("slots") == F.col("same_slots"))
+    counted = pair.groupBy(*key, "shift", "matched_windows").agg(F.count("theirs").alias("slots"), F.count_distinct("theirs").alias("left"), F.count_if(F.col("theirs") == F.col("ours")).alias("same_slots"))
+    fine = counted.filter("slots = left").withColumn("verbatim", F.col("slots") == F.col("same_slots"))
     best = F.max(F.struct("matched_windows", "item_windows", "same_slots", "slots", "verbatim")).alias("m")
     return fine.groupBy("id", "item").agg(best).select("id", "item", *[F.col(f"m.{c}").alias(c) for c in ("matched_windows", "item_windows", "same_slots", "slots", "verbatim")])
 

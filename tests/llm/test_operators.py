@@ -391,6 +391,13 @@ def test_reparameterised_questions(spark):
     assert {(r["id"], r["verbatim"]) for r in got.collect()} == {(1, True), (2, False)}
 
 
+def test_values_may_coincide(spark):
+    question = "A basket holds 3 apples and 5 pears and costs 9 dollars, how many more pears than apples does the basket hold"
+    rows = [(1, question.replace("3", "4").replace("5", "4")), (2, question)]
+    got = decontaminate.matches(spark.createDataFrame(rows, "doc_id bigint, text string"), spark.createDataFrame([(0, question)], "item_id bigint, text string")).collect()
+    assert {(r["id"], r["verbatim"]) for r in got} == {(1, False), (2, True)}
+
+
 def test_copies_in_other_capitals(spark):
     question = "A farmer called Alice Brown sells 12 crates to Bob and then 12 crates to Carol Gray for 7 dollars each, how much does Alice earn"
     rows = [(1, f"INTRO. {question.upper()}. MORE"), (2, f"intro. {question.title()}. More"), (3, f"intro {question.lower()} more"), (4, question.upper().replace("12 CRATES TO BOB", "35 CRATES TO BOB"))]
