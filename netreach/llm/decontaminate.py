@@ -63,18 +63,8 @@ def _either(window: Column) -> Column:
     return F.explode(F.when(window["h"] == window["g"], F.array(window["h"])).otherwise(F.array(window["h"], window["g"]))).alias("h")
 
 
-def matches(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text", width: int = WINDOW, share: float = SHARE) -> DataFrame:
-    """(id, item, matched_windows, item_windows, same_slots, slots, verbatim): benchmark items found in documents.
-
-    Both texts become templates (numbers, units and names are placeholders), and windows of templates are joined on their
-    hashes. Since capitals tell names, every window is looked up in lower case too, with its names as words, and is found if
-    either agrees: so copies in other capitals are held. A document holds an item if at least `share` of the item's windows are found in it along one alignment, give or
-    take DRIFT words, and the slots along the alignment's main diagonal are filled consistently: one value in the item always
-    meets one value in the document; two values of the item may meet the same one. verbatim: all slots hold the item's own values. All windows of
-    all documents are looked up. Null and empty texts hold nothing; items of fewer words than a window count as one window.
-    Items without an id are left out. Repeated rows give one result; so do texts that share a null id. Texts that share an id
-    are read as one document's parts.
-    """
+def row_matches(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text", width: int = WINDOW, share: float = SHARE) -> DataFrame:
+    """(id, row, item, m struct): what matches says, for each text; row is xxhash64 of the text."""
     items = templates(benchmark.select(quoted(item_col).alias("item"), quoted(item_text).alias("text")).filter("item is not null and text is not null").dropDuplicates(), F.col("text"), "b").drop("text")
     items = items.withColumn("b_windows", windows(F.col("b_both"), width)).filter(F.size("b_windows") > 0)
     items = checkpointed(items.withColumn("item_windows", F.size("b_windows")).withColumn("version", F.xxhash64("b_both")))
@@ -110,15 +100,33 @@ def matches(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_
     counted = pair.groupBy(*key, "shift", "matched_windows").agg(F.count("theirs").alias("slots"), F.count_distinct("theirs").alias("left"), F.count_if(F.col("theirs") == F.col("ours")).alias("same_slots"))
     fine = counted.filter("slots = left").withColumn("verbatim", F.col("slots") == F.col("same_slots"))
     best = F.max(F.struct("matched_windows", "item_windows", "same_slots", "slots", "verbatim")).alias("m")
-    return fine.groupBy("id", "item").agg(best).select("id", "item", *[F.col(f"m.{c}").alias(c) for c in ("matched_windows", "item_windows", "same_slots", "slots", "verbatim")])
+    return fine.groupBy("id", "row", "item").agg(best)
+
+
+def matches(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text", width: int = WINDOW, share: float = SHARE) -> DataFrame:
+    """(id, item, matched_windows, item_windows, same_slots, slots, verbatim): benchmark items found in documents.
+
+    Both texts become templates (numbers, units and names are placeholders), and windows of templates are joined on their
+    hashes. Since capitals tell names, every window is looked up in lower case too, with its names as words, and is found if
+    either agrees: so copies in other capitals are held. A document holds an item if at least `share` of the item's windows are found in it along one alignment, give or
+    take DRIFT words, and the slots along the alignment's main diagonal are filled consistently: one value in the item always
+    meets one value in the document; two values of the item may meet the same one. verbatim: all slots hold the item's own values. All windows of
+    all documents are looked up. Null and empty texts hold nothing; items of fewer words than a window count as one window.
+    Items without an id are left out. Repeated rows give one result; so do texts that share an id, null or not: that of the
+    text that holds most of the item.
+    """
+    found = row_matches(docs, benchmark, id_col, text_col, item_col, item_text, width, share).groupBy("id", "item").agg(F.max("m").alias("m"))
+    return found.select("id", "item", *[F.col(f"m.{c}").alias(c) for c in ("matched_windows", "item_windows", "same_slots", "slots", "verbatim")])
 
 
 def drop_contaminated(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The rows of docs whose id holds no benchmark item, with all their columns. Rows with a null id stay only if no such row
-    holds one. Rows of one id go together."""
-    mark = with_unique_prefix(docs) + "_held"
-    held = matches(docs, benchmark, id_col, text_col).select(F.col("id").alias(mark)).distinct()
-    return docs.join(held, quoted(id_col).eqNullSafe(F.col(mark)), "left_anti")
+    """The rows of docs whose text holds no benchmark item, with all their columns. Rows that share an id, null or not, are
+    judged each by its own text. Rows without id and text, which have nothing to lose, stay only if no row without id goes."""
+    mark = with_unique_prefix(docs)
+    held = checkpointed(row_matches(docs, benchmark, id_col, text_col).select(F.col("id").alias(f"{mark}_id"), F.col("row").alias(f"{mark}_row")).distinct())
+    bare = held.filter(F.col(f"{mark}_id").isNull()).select(f"{mark}_id", F.xxhash64(F.lit(None).cast("string")).alias(f"{mark}_row")).distinct()
+    same = quoted(id_col).eqNullSafe(F.col(f"{mark}_id")) & (F.xxhash64(quoted(text_col)) == F.col(f"{mark}_row"))
+    return docs.join(held.unionByName(bare), same, "left_anti")
 
 
 def op10_decontamination(spark, sf_dir):

@@ -40,12 +40,14 @@ def fingerprint(text: str | None, width: int = 3) -> int:
 def _with_fingerprints(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         prints = np.array([fingerprint(t.as_py()) for t in batch.column(1)], np.uint64).view(np.int64)
-        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(prints, pa.int64())], ["id", "print"])
+        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array(prints, pa.int64())], ["id", "row", "print"])
 
 
 def fingerprints(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(id, print): one row per row of df, the fingerprint as a signed bigint; whole texts; null and empty texts give 0."""
-    return df.select(quoted(id_col).cast("long").alias("id"), quoted(text_col).alias("text")).mapInArrow(_with_fingerprints, "id bigint, print bigint")
+    """(id, row, print): one row per row of df; row is xxhash64 of the text, print the fingerprint as a signed bigint; whole
+    texts; null and empty texts give 0."""
+    given = df.select(quoted(id_col).cast("long").alias("id"), quoted(text_col).alias("text"), F.xxhash64(quoted(text_col)).alias("row"))
+    return given.mapInArrow(_with_fingerprints, "id bigint, row bigint, print bigint")
 
 
 def _search(prints: np.ndarray, reach: int) -> tuple[np.ndarray, np.ndarray]:
@@ -141,7 +143,7 @@ def links(prints: DataFrame, reach: int = 3) -> DataFrame:
 
 
 def near_groups(df: DataFrame, reach: int = 3, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(id, print, component): for each row of df its fingerprint and the smallest id that links lead to, itself included.
+    """(id, row, print, component): for each row of df the hash of its text, its fingerprint and the smallest id that links lead to, itself included.
 
     Null ids: such a row's component is the smallest id of its group, null if the group has no id. Repeated rows share a
     fingerprint and so a group. Empty and null texts have fingerprint 0 and link like any other. Empty table: empty result.
@@ -153,16 +155,18 @@ def near_groups(df: DataFrame, reach: int = 3, id_col: str = "doc_id", text_col:
     classes = checkpointed(classes)
     least = classes.groupBy("group").agg(F.min("least_id").alias("component"))
     classes = checkpointed(classes.join(least, "group").select("print", "component"))
-    return marked.join(classes, "print").select("id", "print", "component")
+    return marked.join(classes, "print").select("id", "row", "print", "component")
 
 
 def deduplicate(df: DataFrame, reach: int = 3, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """df with one row of each near-duplicate group: that of the smallest id (rows that repeat this id stay together;
-    a group of null ids stays whole, for want of a key to choose by)."""
-    mark = with_unique_prefix(df) + "_gone"
+    """df with one row of each near-duplicate group: that of the smallest id (rows of the group that repeat this id stay
+    together; a group of null ids stays whole, for want of a key to choose by). Rows that share an id, null or not, go each by
+    its own text."""
+    mark = with_unique_prefix(df)
     groups = near_groups(df.select(quoted(id_col), quoted(text_col)), reach, id_col, text_col)
-    gone = groups.filter("id <> component or (id is null and component is not null)").select(F.col("id").alias(mark)).distinct()
-    return df.join(gone, quoted(id_col).eqNullSafe(F.col(mark)), "left_anti")
+    gone = groups.filter("id <> component or (id is null and component is not null)").select(F.col("id").alias(f"{mark}_id"), F.col("row").alias(f"{mark}_row")).distinct()
+    same = quoted(id_col).eqNullSafe(F.col(f"{mark}_id")) & (F.xxhash64(quoted(text_col)) == F.col(f"{mark}_row"))
+    return df.join(gone, same, "left_anti")
 
 
 def op8_simhash(spark, sf_dir):

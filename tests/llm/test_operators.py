@@ -391,6 +391,20 @@ def test_reparameterised_questions(spark):
     assert {(r["id"], r["verbatim"]) for r in got.collect()} == {(1, True), (2, False)}
 
 
+def test_rows_that_share_an_id_go_by_their_own_text(spark):
+    rng = random.Random(8)
+    words = lambda: " ".join(rng.choice("abcdefgh") + str(rng.randrange(999)) + "x" for _ in range(40))
+    one, two, three, item = (words() for _ in range(4))
+    rows = [(1, one), (None, one), (None, two), (5, three), (5, one), (None, item), (7, item), (7, two + " end")]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string")
+    bench = spark.createDataFrame([(0, item)], "item_id bigint, text string")
+    left = lambda kept: sorted((i or 0, t) for i, t in kept.collect())
+    assert left(decontaminate.drop_contaminated(df, bench)) == sorted((i or 0, t) for i, t in rows if t != item)
+    gone = {(None, one), (5, one), (None, item)}
+    near = (simhash.fingerprint(two) ^ simhash.fingerprint(two + " end")).bit_count() <= 3
+    assert left(simhash.deduplicate(df)) == sorted((i or 0, t) for i, t in rows if (i, t) not in gone and not (near and (i, t) == (None, two)))
+
+
 def test_values_may_coincide(spark):
     question = "A basket holds 3 apples and 5 pears and costs 9 dollars, how many more pears than apples does the basket hold"
     rows = [(1, question.replace("3", "4").replace("5", "4")), (2, question)]
