@@ -60,39 +60,44 @@ def _weighty(chunk: Column) -> Column:
 
 
 def repeated_chunks(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(id, at, n): the occurrences to remove, i.e. all but the first (smallest id, then position; null ids last) of each
-    chunk that occurs again somewhere. Equality is of whole bytes: hashes only choose what is compared."""
+    """(id, row, at, n): the occurrences to remove, i.e. all but the first (smallest id, null ids last, then position, then
+    row, which is xxhash64 of the text) of each chunk that occurs again somewhere. Equality is of whole bytes: hashes only
+    choose what is compared."""
     # 19 digits of position below the id in a decimal, which a hash aggregate can take the minimum of
     rank = F.coalesce(quoted(id_col).cast("decimal(20,0)"), F.lit("9223372036854775808").cast("decimal(20,0)"))
-    cut = with_chunks(df.select(quoted(id_col).alias("id"), rank.alias("rank"), quoted(text_col).alias("text")), F.col("text"), "chunks", "w")
-    cut = cut.select("id", "rank", F.explode_outer(F.filter("chunks", _weighty)).alias("c")).filter("c is not null")  # outer: see decontaminate.matches
+    cut = with_chunks(df.select(quoted(id_col).alias("id"), F.xxhash64(quoted(text_col)).alias("row"), rank.alias("rank"), quoted(text_col).alias("text")), F.col("text"), "chunks", "w")
+    cut = cut.select("id", "row", "rank", F.explode_outer(F.filter("chunks", _weighty)).alias("c")).filter("c is not null")  # outer: see decontaminate.matches
     order = (F.col("rank") * F.lit(10**10).cast("decimal(11,0)") + F.col("c.at")).cast("decimal(38,0)")
-    cut = cut.select("id", F.col("c.at").alias("at"), F.col("c.n").alias("n"), F.col("c.body").alias("body"), F.xxhash64("c.body").alias("h"), order.alias("place"))
+    cut = cut.select("id", "row", F.col("c.at").alias("at"), F.col("c.n").alias("n"), F.col("c.body").alias("body"), F.xxhash64("c.body").alias("h"), order.alias("place"))
     again = checkpointed(cut.groupBy("h").count().filter("count > 1").select("h"))
     candidates = checkpointed(cut.join(again, "h", "left_semi"))
     first = candidates.groupBy("h", "body").agg(F.count("*").alias("times"), F.min("place").alias("first")).filter("times > 1").drop("times")
-    return candidates.join(checkpointed(first), ["h", "body"]).filter("place > first").select("id", "at", "n")
+    first = checkpointed(first.withColumn("c", F.monotonically_increasing_id()))
+    met = checkpointed(candidates.join(first, ["h", "body"]).select("id", "row", "at", "n", "place", "first", "c"))
+    ties = met.filter("place = first").groupBy("c").agg(F.min("row").alias("least"), F.max("row").alias("most")).filter("least < most").drop("most")
+    return met.join(ties, "c", "left").filter("place > first or row > least").select("id", "row", "at", "n")
 
 
 def drop_repeated_chunks(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """df with the text cut to what is not a repeat of a chunk elsewhere, plus removed_lines int.
 
     A chunk is a content-defined run of lines; its first occurrence in the corpus stays, and within one document a repeat
-    goes too. Rows stay, with an empty text if all their lines go. Null texts stay null. Rows that repeat id and place are
-    one occurrence and stay alike. Rows of one id but different texts: each place is kept or removed for this id as a whole
-    where the chunk's size agrees. Null ids: such rows come last and are told apart by their position only. Empty tables
-    give empty results. A column removed_lines in df is replaced.
+    goes too. Rows stay, with an empty text if all their lines go. Null texts stay null. Rows that repeat id and text
+    are one occurrence and stay alike. Rows that share an id, null or not, but not the text are cut each by its own text, in the
+    order of their hashes. Rows with a null id come last. Empty tables give empty results. A column removed_lines in df is replaced.
     """
     p = with_unique_prefix(df)
     gone = repeated_chunks(df.select(quoted(id_col), quoted(text_col)), id_col, text_col)
-    gone = gone.groupBy("id").agg(F.collect_set(F.struct("at", "n")).alias(f"{p}_gone")).withColumnRenamed("id", f"{p}_id")
+    gone = gone.groupBy("id", "row").agg(F.collect_set(F.struct("at", "n")).alias(f"{p}_gone")).withColumnsRenamed({"id": f"{p}_id", "row": f"{p}_row"})
     body = without(df, *({"removed_lines"} - {id_col.lower(), text_col.lower()}))
-    joined = body.join(gone, quoted(id_col).eqNullSafe(F.col(f"{p}_id")), "left")
-    removed = F.col(f"{p}_gone")
-    joined = with_chunks(joined, F.when(removed.isNotNull(), quoted(text_col)), f"{p}_chunks", p)
-    stays = F.filter(f"{p}_chunks", lambda c: ~F.array_contains(removed, F.struct(c["at"].alias("at"), c["n"].alias("n"))))
-    text = F.when(removed.isNull() | quoted(text_col).isNull(), quoted(text_col)).otherwise(F.array_join(F.transform(stays, lambda c: c["body"]), "\n"))
-    lines = F.coalesce(F.aggregate(removed, F.lit(0), lambda s, c: s + c["n"]), F.lit(0))
+    same = quoted(id_col).eqNullSafe(F.col(f"{p}_id")) & (F.xxhash64(quoted(text_col)) == F.col(f"{p}_row"))
+    joined = body.join(gone, same, "left")
+    removed, given, stay = (F.col(f"{p}_{x}") for x in ("gone", "given", "stay"))
+    joined = joined.withColumn(f"{p}_given", F.when(removed.isNotNull(), F.split(quoted(text_col), "\n", -1)))
+    cut = F.flatten(F.transform(removed, lambda c: F.sequence(c["at"], c["at"] + c["n"] - 1)))
+    joined = joined.withColumn(f"{p}_stay", F.array_except(F.sequence(F.lit(0), F.size(given) - 1), cut))
+    text = F.when(removed.isNull(), quoted(text_col)).otherwise(F.array_join(F.transform(stay, lambda i: F.get(given, i)), "\n"))
+    lines = F.when(removed.isNull(), 0).otherwise(F.size(given) - F.size(stay))
     kept = [text.alias(c) if c == text_col else quoted(c) for c in body.columns]
     return joined.select(*kept, lines.alias("removed_lines"))
 

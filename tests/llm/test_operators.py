@@ -178,6 +178,20 @@ def test_long_passages_go_whatever_their_neighbours(spark):
     assert all(got[i] == "\n".join(x for x in own[i] if x) for i in range(1, 60))
 
 
+def test_rows_that_share_an_id_are_cut_each_by_its_own_lines(spark):
+    rng = random.Random(6)
+    whole = lambda k: "\n".join(f"{k} {rng.random()}" for _ in range(2))
+    shared = whole("shared")
+    while len(slow_chunks(spark, shared + "\nend")) != 2 or len(slow_chunks(spark, shared)) != 1:
+        shared = whole("shared")
+    rows = [(1, shared), (None, shared), (None, whole("own")), (5, shared), (5, whole("fifth"))]
+    got = linechunks.drop_repeated_chunks(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()
+    assert sorted((r["doc_id"] or 0, r["text"]) for r in got) == sorted((i or 0, "" if t == shared and i != 1 else t) for i, t in rows)
+    twice = [(None, "\n".join([shared, "x"])), (None, "\n".join([shared, "y"]))]
+    got = [r["text"] for r in linechunks.drop_repeated_chunks(spark.createDataFrame(twice, "doc_id bigint, text string")).collect()]
+    assert sum(shared in t for t in got) == 1 and {t[-1] for t in got} == {"x", "y"}
+
+
 def test_line_dedup_of_odd_rows(spark, clashing):
     out = linechunks.drop_repeated_chunks(clashing)
     assert out.count() == len(ODD) and set(out.columns) == set(clashing.columns)
