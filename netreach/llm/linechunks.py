@@ -61,33 +61,100 @@ def _weighty(chunk: Column) -> Column:
 
 def repeated_chunks(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, row, at, n): the occurrences to remove, i.e. all but the first (smallest id, null ids last, then position, then
-    row, which is xxhash64 of the text) of each chunk that occurs again somewhere. Equality is of whole bytes: hashes only
-    choose what is compared."""
+    row, which is xxhash64 of the text) of each chunk that occurs again somewhere. Equality is that of SHA-256 over the whole
+    chunk, so chunks are made once and their bytes are not shuffled."""
     # 19 digits of position below the id in a decimal, which a hash aggregate can take the minimum of
     rank = F.coalesce(quoted(id_col).cast("decimal(20,0)"), F.lit("9223372036854775808").cast("decimal(20,0)"))
     cut = with_chunks(df.select(quoted(id_col).alias("id"), F.xxhash64(quoted(text_col)).alias("row"), rank.alias("rank"), quoted(text_col).alias("text")), F.col("text"), "chunks", "w")
     cut = cut.select("id", "row", "rank", F.explode_outer(F.filter("chunks", _weighty)).alias("c")).filter("c is not null")  # outer: see decontaminate.matches
     order = (F.col("rank") * F.lit(10**10).cast("decimal(11,0)") + F.col("c.at")).cast("decimal(38,0)")
-    cut = cut.select("id", "row", F.col("c.at").alias("at"), F.col("c.n").alias("n"), F.col("c.body").alias("body"), F.xxhash64("c.body").alias("h"), order.alias("place"))
+    cut = cut.select("id", "row", F.col("c.at").alias("at"), F.col("c.n").alias("n"), F.xxhash64("c.body").alias("h"), F.unhex(F.sha2("c.body", 256)).alias("key"), order.alias("place"))
+    cut = checkpointed(cut)
     again = checkpointed(cut.groupBy("h").count().filter("count > 1").select("h"))
-    candidates = checkpointed(cut.join(again, "h", "left_semi"))
-    first = candidates.groupBy("h", "body").agg(F.count("*").alias("times"), F.min("place").alias("first")).filter("times > 1").drop("times")
+    candidates = checkpointed(cut.join(again, "h", "left_semi").drop("h"))
+    first = candidates.groupBy("key").agg(F.count("*").alias("times"), F.min("place").alias("first")).filter("times > 1").drop("times")
     first = checkpointed(first.withColumn("c", F.monotonically_increasing_id()))
-    met = checkpointed(candidates.join(first, ["h", "body"]).select("id", "row", "at", "n", "place", "first", "c"))
+    met = checkpointed(candidates.join(first, "key").select("id", "row", "at", "n", "place", "first", "c"))
     ties = met.filter("place = first").groupBy("c").agg(F.min("row").alias("least"), F.max("row").alias("most")).filter("least < most").drop("most")
     return met.join(ties, "c", "left").filter("place > first or row > least").select("id", "row", "at", "n")
 
 
+def with_runs(df: DataFrame, text: Column, name: str, prefix: str) -> DataFrame:
+    """df plus column name, array<struct<k int, m int, at int, n int, h bigint, key string>>: the shortest runs of lines that
+    have LEAST_WORDS words, one from every line on and one up to every line, less runs of one line.
+
+    A repeated passage with so many words is covered whole by those inside it, from the ones that begin at its lines to the
+    one that ends at its last line. Blank lines hold no words and do not count: k and m are place and length among the
+    others, at and n among all lines. h is made of 64-bit hashes of the lines, key of their SHA-256.
+    """
+    lines, full, words, back, hashes, digests, ahead, behind = (F.col(f"{prefix}_{x}") for x in ("lines", "full", "words", "back", "hashes", "digests", "ahead", "behind"))
+    one = 1 << 32
+
+    def lengths(counts):
+        # lines above bit 32, their words below it; LEAST_WORDS lines, none of them blank, are always enough
+        def step(s, x):
+            return F.when(s.bitwiseAND(one - 1) >= LEAST_WORDS, s).otherwise(s + x + one)
+
+        def length(i):
+            s = F.aggregate(F.slice(counts, i + 1, LEAST_WORDS), F.lit(0).cast("bigint"), step)
+            return F.when(s.bitwiseAND(one - 1) >= LEAST_WORDS, F.shiftright(s, 32).cast("int")).otherwise(0)
+
+        return F.transform(counts, lambda _, i: length(i))
+
+    def run(k, m):
+        at = F.get(full, k)["i"]
+        return F.struct(k.alias("k"), m.alias("m"), at.alias("at"), (F.get(full, k + m - 1)["i"] - at + 1).alias("n"), F.xxhash64(F.slice(hashes, k + 1, m)).alias("h"), F.sha2(F.array_join(F.slice(digests, k + 1, m), ""), 256).alias("key"))
+
+    df = df.withColumn(f"{prefix}_lines", F.split(text, "\n", -1))
+    df = df.withColumn(f"{prefix}_full", F.filter(F.transform(lines, lambda x, i: F.struct(i.alias("i"), x.alias("x"), F.trim(F.regexp_replace(x, r"\s+", " ")).alias("t"))), lambda z: z["t"] != ""))
+    df = df.withColumn(f"{prefix}_words", F.transform(full, lambda z: F.size(F.split(z["t"], " ")).cast("bigint")))
+    df = df.withColumn(f"{prefix}_back", F.reverse(words))
+    df = df.withColumn(f"{prefix}_hashes", F.transform(full, lambda z: F.xxhash64(z["x"])))
+    df = df.withColumn(f"{prefix}_digests", F.transform(full, lambda z: F.sha2(z["x"], 256)))
+    df = df.withColumn(f"{prefix}_ahead", lengths(words))
+    df = df.withColumn(f"{prefix}_behind", F.reverse(lengths(back)))
+    first = F.filter(F.transform(ahead, lambda m, k: F.struct(k.alias("k"), m.alias("m"))), lambda z: z["m"] > 1)
+    last = F.filter(F.transform(behind, lambda m, j: F.struct((j - m + 1).alias("k"), m.alias("m"))), lambda z: (z["m"] > 1) & (F.get(ahead, z["k"]) != z["m"]))
+    df = df.withColumn(f"{prefix}_spans", F.concat(first, last))
+    df = df.withColumn(name, F.transform(f"{prefix}_spans", lambda z: run(z["k"], z["m"])))
+    return df.drop(*[f"{prefix}_{x}" for x in ("lines", "full", "words", "back", "hashes", "digests", "ahead", "behind", "spans")])
+
+
+def repeated_runs(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(id, row, at, n): lines of the occurrences of runs of LEAST_WORDS words that are not the first, in the order of
+    repeated_chunks, and do not overlap the first. Each line removed has a copy before it that is not, so none is lost."""
+    rank = F.coalesce(quoted(id_col).cast("decimal(20,0)"), F.lit("9223372036854775808").cast("decimal(20,0)"))
+    given = df.select(quoted(id_col).alias("id"), F.xxhash64(quoted(text_col)).alias("row"), rank.alias("rank"), quoted(text_col).alias("text"))
+    runs = with_runs(given, F.col("text"), "runs", "w").select("id", "row", "rank", F.explode_outer("runs").alias("c")).filter("c is not null")
+    place = (F.col("rank") * F.lit(10**10).cast("decimal(11,0)") + F.col("c.at")).cast("decimal(38,0)")
+    runs = runs.select("id", "row", F.col("c.k").alias("k"), F.col("c.m").alias("m"), F.col("c.at").alias("at"), F.col("c.n").alias("n"), F.col("c.h").alias("h"), F.unhex("c.key").alias("key"), place.alias("place"))
+    runs = checkpointed(runs)
+    again = checkpointed(runs.groupBy("h").count().filter("count > 1").select("h"))
+    candidates = checkpointed(runs.join(again, "h", "left_semi").drop("h"))
+    first = candidates.groupBy("key").agg(F.count("*").alias("times"), F.min("place").alias("first")).filter("times > 1").drop("times")
+    first = checkpointed(first.withColumn("c", F.monotonically_increasing_id()))
+    met = checkpointed(candidates.join(first, "key").drop("key"))
+    # (place, row) of the first occurrence; its end, in lines that are not blank, tells what overlaps it
+    lead = met.filter("place = first").groupBy("c").agg(F.min(F.col("row")).alias("least"))
+    ends = met.filter("place = first").groupBy("c", "row").agg(F.min("k").alias("k0")).withColumnsRenamed({"c": "c0", "row": "least"})
+    lead = lead.join(ends, (F.col("c") == F.col("c0")) & (lead["least"] == ends["least"])).select("c", lead["least"], "k0")
+    # equal ranks are told by places less than 10**10 apart
+    near = "row = least and place - first < 10000000000 and k - k0 < m"
+    return met.join(lead, "c").filter(f"(place > first and not ({near})) or (place = first and row > least)").select("id", "row", "at", "n")
+
+
 def drop_repeated_chunks(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """df with the text cut to what is not a repeat of a chunk elsewhere, plus removed_lines int.
+    """df with the text cut to what is not a repeat of a chunk or long run elsewhere, plus removed_lines int.
 
     A chunk is a content-defined run of lines; its first occurrence in the corpus stays, and within one document a repeat
-    goes too. Rows stay, with an empty text if all their lines go. Null texts stay null. Rows that repeat id and text
+    goes too. So do repeated runs of lines that have LEAST_WORDS words together, wherever their chunks are cut; blank lines
+    between a run's lines go with it. Rows stay, with an empty text if all their lines go. Null texts stay null. Rows that repeat id and text
     are one occurrence and stay alike. Rows that share an id, null or not, but not the text are cut each by its own text, in the
     order of their hashes. Rows with a null id come last. Empty tables give empty results. A column removed_lines in df is replaced.
     """
     p = with_unique_prefix(df)
-    gone = repeated_chunks(df.select(quoted(id_col), quoted(text_col)), id_col, text_col)
+    given = df.select(quoted(id_col), quoted(text_col))
+    gone = repeated_chunks(given, id_col, text_col).unionByName(repeated_runs(given, id_col, text_col))
     gone = gone.groupBy("id", "row").agg(F.collect_set(F.struct("at", "n")).alias(f"{p}_gone")).withColumnsRenamed({"id": f"{p}_id", "row": f"{p}_row"})
     body = without(df, *({"removed_lines"} - {id_col.lower(), text_col.lower()}))
     same = quoted(id_col).eqNullSafe(F.col(f"{p}_id")) & (F.xxhash64(quoted(text_col)) == F.col(f"{p}_row"))

@@ -178,6 +178,24 @@ def test_long_passages_go_whatever_their_neighbours(spark):
     assert all(got[i] == "\n".join(x for x in own[i] if x) for i in range(1, 60))
 
 
+def test_passages_of_short_lines_go_whatever_their_neighbours(spark):
+    rng = random.Random(7)
+    words = lambda n: " ".join(f"w{rng.randrange(10**9)}" for _ in range(n))
+    passages = ["\n".join(words(n) for n in sizes) for sizes in ((4, 47), (20, 20, 20), (10, 45, 3), (49, 1, 49, 2), (1,) * 60)]
+    for passage in passages:
+        own = [(words(3), words(2)) for _ in range(40)]
+        rows = [(i, "\n".join((a, passage, b))) for i, (a, b) in enumerate(own)]
+        got = {r["doc_id"]: r["text"] for r in linechunks.drop_repeated_chunks(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()}
+        assert got[0] == rows[0][1] and all(got[i] == "\n".join(own[i]) for i in range(1, 40))
+
+
+def test_a_run_that_overlaps_its_first_copy_stays(spark):
+    line = " ".join(f"w{i}" for i in range(30))
+    rows = [(1, "\n".join([line] * 7)), (2, f"x\n{line}\n\n{line}\ny")]
+    got = {r["doc_id"]: r["text"] for r in linechunks.drop_repeated_chunks(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()}
+    assert got[1].count(line) >= 2 and got[2] == "x\ny"
+
+
 def test_rows_that_share_an_id_are_cut_each_by_its_own_lines(spark):
     rng = random.Random(6)
     whole = lambda k: "\n".join(f"{k} {rng.random()}" for _ in range(2))
