@@ -166,7 +166,9 @@ def _stream(spark, sf_dir):
 def stream_gkrq(spark, sf_dir):
     out = shared_folder(spark, "answers")
     ix = saved_index(spark, sf_dir, tags="vocab")
-    streaming.answer(_stream(spark, sf_dir), ix, f"{out}/data", f"{out}/state").awaitTermination()
+    net = _net(spark, sf_dir)
+    far = lambda words, r: baselines.by_frontier(net, derive.vocab(net), words, r)
+    streaming.answer(_stream(spark, sf_dir), ix, f"{out}/data", f"{out}/state", fallback=far).awaitTermination()
     found = spark.read.parquet(f"{out}/data")
     return found.groupBy("query_id").agg(F.count_distinct("node").alias("nodes"), F.sum("dist").alias("total_dist"))
 

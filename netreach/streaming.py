@@ -34,21 +34,32 @@ def requests(stream: DataFrame, groups: dict[str, list[str]] | None = None, voca
 CHUNK = 512  #: requests that go to the fragments together
 
 
-def answer(stream: DataFrame, index: PortalIndex, out: str, checkpoint: str, available_now: bool = True):
+def answer(stream: DataFrame, index: PortalIndex, out: str, checkpoint: str, available_now: bool = True, fallback=None):
     """Answer every micro-batch with run_many and write to out/batch=N; a batch that runs again writes the same place, so each
-    (batch_id, query_id) is there once. The request rows of a batch go to the fragments in chunks."""
+    (batch_id, query_id) is there once. The request rows of a batch go to the fragments in chunks.
+    A request beyond the index's cap is answered by fallback(keywords, r), which gives (node, keyword, dist, holder) as the
+    unindexed methods do; without a fallback the stream fails with RadiusExceedsIndex."""
+    cap = index.config.max_radius
+
     def work(batch: DataFrame, batch_id: int) -> None:
         rows = batch.select("query_id", "keywords", "r").filter("r >= 0 and size(keywords) > 0")
         target, made = f"{out}/batch={batch_id}", False
         chunk: list[query.Request] = []
 
-        def flush():
+        def put(rows: DataFrame):
             nonlocal made
-            query.run_many(index, chunk).write.mode("append" if made else "overwrite").parquet(target)
+            rows.write.mode("append" if made else "overwrite").parquet(target)
             made = True
 
+        def flush():
+            put(query.run_many(index, chunk))
+
         for r in rows.toLocalIterator():
-            chunk.append(query.Request(r["query_id"], tuple(r["keywords"]), min(r["r"], index.config.max_radius or r["r"])))
+            if fallback and cap is not None and r["r"] > cap:
+                far = fallback(list(r["keywords"]), r["r"]).join(index.pmap.select("node", "part"), "node").withColumn("query_id", F.lit(r["query_id"]))
+                put(far.select(*[F.col(name).cast(kind).alias(name) for name, kind in (c.split() for c in query.RESULT.split(", "))]))
+                continue
+            chunk.append(query.Request(r["query_id"], tuple(r["keywords"]), r["r"]))
             if len(chunk) == CHUNK:
                 flush()
                 chunk = []

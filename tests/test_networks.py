@@ -248,6 +248,25 @@ def test_entry_distances_are_true_distances(toy):
         assert dist(r["portal"])[r["node"]] == r["dist"]
 
 
+def test_streamed_requests_beyond_the_cap(spark):
+    from dataclasses import replace
+
+    from netreach import baselines, streaming
+    from netreach.catalog import saved_index
+
+    net, whole = derive.street(spark, SF), saved_index(spark, SF, tags="vocab")
+    small = replace(whole, config=replace(whole.config, max_radius=1500))
+    stream = streaming.requests(streaming.events(spark, SF)).filter("query_id < 20 and r < 3000")
+    out, answers = shared_folder(spark, "answers"), []
+    far = lambda words, r: baselines.by_frontier(net, derive.vocab(net), words, r)
+    for name, ix, fallback in (("whole", whole, None), ("small", small, far)):
+        streaming.answer(stream, ix, f"{out}/{name}", f"{out}/state-{name}", fallback=fallback).awaitTermination()
+        answers.append({tuple(x) for x in spark.read.parquet(f"{out}/{name}").select("query_id", "part", "node", "keyword", "dist", "holder").collect()})
+    assert answers[0] == answers[1] and max(x[4] for x in answers[0]) > 1500
+    with pytest.raises(Exception, match="1500"):
+        streaming.answer(stream, small, f"{out}/none", f"{out}/state-none").awaitTermination()
+
+
 def test_streams(spark):
     from netreach import streaming
     from netreach.catalog import saved_index
