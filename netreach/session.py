@@ -25,10 +25,14 @@ def session(master: str = "local[*]", app: str = "netreach", **conf: str) -> Spa
 
 
 def shared_folder(spark: SparkSession, name: str) -> str:
-    """A new path under the folder that the cluster shares (spark.checkpoint.dir), or under a local one where it is unset."""
+    """A new path under the folder that the cluster shares (spark.checkpoint.dir). Where it is unset, a local folder serves a
+    local master; a cluster, whose machines would each write to a disk of their own, is refused."""
     have = spark.sparkContext._jsc.sc().getCheckpointDir()
     if not have.isDefined():
-        spark.sparkContext.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or f"file://{tempfile.mkdtemp(prefix='netreach-')}")
+        place = spark.conf.get("spark.checkpoint.dir", None)
+        if not place and not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the whole cluster shares")
+        spark.sparkContext.setCheckpointDir(place or f"file://{tempfile.mkdtemp(prefix='netreach-')}")
         have = spark.sparkContext._jsc.sc().getCheckpointDir()
     return f"{have.get()}/{name}-{uuid.uuid4().hex}"
 

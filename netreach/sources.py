@@ -69,6 +69,9 @@ def write(df: DataFrame, path: str, fmt: str = "parquet") -> str:
     return path
 
 
+SLICE_BYTES = 64 << 20  #: what a task of the roadnet source holds in memory at most, about
+
+
 class _Slice(InputPartition):
     def __init__(self, start: int, end: int):
         self.start, self.end = start, end
@@ -76,14 +79,14 @@ class _Slice(InputPartition):
 
 class _EdgeReader(DataSourceReader):
     def __init__(self, options: dict):
-        self.path, self.parts = options["path"], int(options.get("partitions", 4))
+        self.path, self.parts, self.bytes = options["path"], int(options.get("partitions", 4)), int(options.get("sliceBytes", SLICE_BYTES))
 
     def partitions(self):
         import pyarrow.fs as pafs
 
         store, path = pafs.FileSystem.from_uri(self.path) if "://" in self.path else (pafs.LocalFileSystem(), self.path)
         size = store.get_file_info(path).size
-        step = -(-max(size, 1) // self.parts)
+        step = min(self.bytes, -(-max(size, 1) // self.parts))
         return [_Slice(a, min(size, a + step)) for a in range(0, max(size, 1), step)]
 
     def read(self, part: _Slice):
@@ -99,21 +102,23 @@ class _EdgeReader(DataSourceReader):
                 data += more if cut < 0 else more[: cut + 1]
         if part.start:
             data = data.partition(b"\n")[2] if data[:1] != b"\n" else data[1:]
-        for line in data.decode().splitlines():
+        for line in data.decode(errors="replace").splitlines():
             words = line.split()
-            if len(words) == 3 and not line.startswith("#"):
-                yield tuple(map(int, words))
+            if words and not words[0].startswith("#"):
+                fine = len(words) == 3 and all(w.lstrip("+-").isdigit() and abs(int(w)) < 1 << 63 for w in words)
+                yield (*map(int, words), None) if fine else (None, None, None, line)
 
 
 class RoadNetworkSource(DataSource):
-    """spark.read.format("roadnet").load(path): an edge file of three numbers a line, read in slices of bytes."""
+    """spark.read.format("roadnet").load(path): an edge file of three numbers a line, read in slices of bytes. As edge_list does,
+    it skips comments and blank lines and gives a line that does not parse as it stands in _corrupt."""
 
     @classmethod
     def name(cls) -> str:
         return "roadnet"
 
     def schema(self) -> str:
-        return "a bigint, b bigint, w bigint"
+        return "a bigint, b bigint, w bigint, _corrupt string"
 
     def reader(self, schema: StructType) -> DataSourceReader:
         return _EdgeReader(self.options)

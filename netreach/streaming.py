@@ -99,16 +99,17 @@ def follow_ups(stream: DataFrame, minutes: int = 10, late: str = "1 hour") -> Da
 
 
 class Cursor(StatefulProcessor):
-    """A user's place in a ranked list: +1 for next, -1 for previous, never below rank 1."""
+    """A user's place in a ranked list: +1 for next, -1 for previous, never below rank 1. As this floor makes the order of steps
+    matter, the steps of a micro-batch are taken in the order of their sequence number seq."""
 
     def init(self, handle: StatefulProcessorHandle) -> None:
         self.rank = handle.getValueState("rank", "rank long")
 
     def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timer) -> Iterator[pd.DataFrame]:
         at = self.rank.get()[0] if self.rank.exists() else 1
-        for batch in rows:
-            for step in batch["step"]:
-                at = max(1, at + int(step))
+        steps = pd.concat([batch[["seq", "step"]] for batch in rows])
+        for step in steps.sort_values(["seq", "step"])["step"]:
+            at = max(1, at + int(step))
         self.rank.update((at,))
         yield pd.DataFrame({"user_id": [key[0]], "rank": [at]})
 
@@ -117,7 +118,7 @@ class Cursor(StatefulProcessor):
 
 
 def cursors(stream: DataFrame) -> DataFrame:
-    """(user_id, rank) after each batch of (user_id, step) rows; needs the RocksDB state store."""
+    """(user_id, rank) after each batch of (user_id, seq, step) rows; needs the RocksDB state store."""
     return stream.groupBy("user_id").transformWithStateInPandas(Cursor(), "user_id long, rank long", "Update", "None")
 
 

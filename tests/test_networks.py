@@ -198,7 +198,10 @@ def test_files_and_sources(spark, tmp_path, toy):
     path.write_text("# roads\n" + "\n".join(f"{r['a']} {r['b']} {r['w']}" for r in net.edges.collect()) + "\n1 2\n")
     spark.dataSource.register(sources.RoadNetworkSource)
     read = spark.read.format("roadnet").option("partitions", 5).load(str(path))
-    assert sorted(map(tuple, read.collect())) == sorted(map(tuple, net.edges.select("a", "b", "w").collect()))
+    assert sorted(map(tuple, read.filter("_corrupt is null").drop("_corrupt").collect())) == sorted(map(tuple, net.edges.select("a", "b", "w").collect()))
+    assert [r["_corrupt"] for r in read.filter("_corrupt is not null").collect()] == ["1 2"]
+    small = spark.read.format("roadnet").option("sliceBytes", 16).load(str(path))
+    assert small.rdd.getNumPartitions() > 4 and sorted(map(repr, small.collect())) == sorted(map(repr, read.collect()))
     parsed = sources.edge_list(spark, str(path))
     assert parsed.filter("_corrupt is null").count() == 15 and parsed.filter("_corrupt is not null").count() == 1
     assert service.parse("a, b\n6", 3) == query.Request(3, ("a", "b"), 6)
@@ -283,8 +286,8 @@ def test_cursor(spark):
     from netreach import streaming
 
     where = shared_folder(spark, "steps")
-    spark.createDataFrame([(1, 1), (1, 1), (1, -1), (2, -1)], "user_id bigint, step int").write.parquet(where)
-    steps = spark.readStream.schema("user_id bigint, step int").parquet(where)
+    spark.createDataFrame([(1, 3, -1), (1, 1, 1), (2, 1, -1), (1, 2, 1)], "user_id bigint, seq bigint, step int").write.parquet(where)
+    steps = spark.readStream.schema("user_id bigint, seq bigint, step int").parquet(where)
     q = streaming.cursors(steps).writeStream.format("memory").queryName("ranks").outputMode("update").option("checkpointLocation", shared_folder(spark, "state")).trigger(availableNow=True).start()
     q.awaitTermination()
     assert {r["user_id"]: r["rank"] for r in spark.table("ranks").collect()} == {1: 2, 2: 1}
