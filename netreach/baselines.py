@@ -7,7 +7,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .network import Csr, RoadNetwork
+from .network import Adjacency, Csr, RoadNetwork
 from .paths import frontier, reach
 from .query import InvalidRequest
 
@@ -40,7 +40,7 @@ def unindexed(net: RoadNetwork, inverted: DataFrame, keywords: list[str], r: int
         csr = Csr(*shared.value)
         holders = np.sort(rows["node"].to_numpy(np.int64))
         seeds = [(0, h, u) for h, u in zip(holders.tolist(), csr.local(holders).tolist())]
-        found = reach(csr.offs.tolist(), csr.nbr.tolist(), csr.wt.tolist(), seeds, r)
+        found = reach(Adjacency(csr.offs, csr.nbr, csr.wt), seeds, r)
         return pd.DataFrame([(key[0], int(csr.ids[u]), d, h) for u, (d, h) in found.items()], columns=["keyword", "node", "dist", "holder"])
 
     rows = inverted.filter(F.col("keyword").isin(words)).select("keyword", "node").withColumn("salt", F.pmod(F.xxhash64("node"), F.lit(splits)))

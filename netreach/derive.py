@@ -7,6 +7,7 @@ import math
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from .functions import ascii_tokens, squared_l2
 from .network import RoadNetwork, normalize
 from .sources import table
 
@@ -47,8 +48,7 @@ def proximity(spark: SparkSession, sf_dir: str, neighbours: int = 3) -> RoadNetw
     if e.count() > 100_000:
         raise MemoryError("all pairs of so many vectors are not enumerated")
     other = e.select(F.col("node").alias("other"), F.col("q").alias("p"))
-    gap = F.aggregate(F.zip_with("q", "p", lambda a, b: (a - b) * (a - b)), F.lit(0).cast("bigint"), lambda s, v: s + v)
-    pairs = e.join(F.broadcast(other), F.col("node") != F.col("other")).select("node", "other", gap.alias("sq"))
+    pairs = e.join(F.broadcast(other), F.col("node") != F.col("other")).select("node", "other", squared_l2(F.col("q"), F.col("p")).alias("sq"))
     near = pairs.withColumn("k", F.row_number().over(Window.partitionBy("node").orderBy("sq", "other"))).filter(F.col("k") <= neighbours)
     edges = near.select(F.col("node").alias("a"), F.col("other").alias("b"), (1 + F.floor(F.sqrt("sq"))).cast("bigint").alias("w"))
     nodes = e.select("node", F.get("q", F.lit(0)).cast("double").alias("x"), F.get("q", F.lit(1)).cast("double").alias("y"))
@@ -107,8 +107,9 @@ def vocab_draws(spark: SparkSession, n: int, keywords: int, holders: int = 100,
 
 def doc_tokens(spark: SparkSession, sf_dir: str) -> DataFrame:
     """(keyword, node): the ASCII words of document d tag node d, where there is such a customer."""
-    docs = table(spark, sf_dir, "documents").select(F.col("doc_id").alias("node"), F.explode(F.split(F.lower("text"), "[^a-z]+")).alias("keyword")).filter("keyword <> ''").distinct()
-    return docs.join(table(spark, sf_dir, "customer").select(F.col("c_custkey").alias("node")), "node", "left_semi").select("keyword", "node")
+    docs = table(spark, sf_dir, "documents").select(F.col("doc_id").alias("node"), "text")
+    docs = docs.join(table(spark, sf_dir, "customer").select(F.col("c_custkey").alias("node")), "node", "left_semi")
+    return docs.select(F.explode(F.array_distinct(ascii_tokens(F.col("text")))).alias("keyword"), "node").distinct()
 
 
 def supply_tags(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -2,7 +2,11 @@
 
 from __future__ import annotations
 
+import math
+
 import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 from pyspark.sql.types import DoubleType
@@ -10,7 +14,7 @@ from pyspark.sql.types import DoubleType
 
 def ascii_tokens(text: Column) -> Column:
     """The lower-case ASCII words of a text, in order."""
-    return F.filter(F.split(F.lower(text), "[^a-z]+"), lambda w: w != "")
+    return F.array_remove(F.split(F.lower(text), "[^a-z]+"), "")
 
 
 def bearing(dx: Column, dy: Column) -> Column:
@@ -37,5 +41,13 @@ def cost_spread(v: pd.Series) -> float:
     return float(v.var(ddof=0))
 
 
+@F.arrow_udf(DoubleType())
+def bearing_arrow(dx: pa.Array, dy: pa.Array) -> pa.Array:
+    """A twin of bearing on Arrow arrays, for tests and for callers without coordinates on the JVM side."""
+    angle = pc.multiply(pc.atan2(dy, dx), 180 / math.pi)
+    still = pc.and_(pc.equal(dx, 0), pc.equal(dy, 0))
+    return pc.if_else(still, pa.scalar(None, pa.float64()), angle)
+
+
 def squared_l2(a: Column, b: Column) -> Column:
     return F.aggregate(F.zip_with(a, b, lambda x, y: (x - y) * (x - y)), F.lit(0).cast("bigint"), lambda s, v: s + v)

@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import partition
-from .network import Csr, RoadNetwork
+from .network import Adjacency, Csr, RoadNetwork
 from .paths import TIE_RULES, frontier, portal_search
 from .session import cut
 
@@ -35,7 +35,7 @@ class IndexConfig:
 @dataclass(frozen=True)
 class PortalIndex:
     """pmap(node, part), portals(part, node), entry(part, node, portal, dist; each portal has itself at 0), shortcut(part, u, v,
-    dist; u < v), seed(part, keyword, node, dist, holder), fragments (one packed row a part). The last two need keyword tags."""
+    dist; u < v), seed(part, keyword, node, dist, holder; needs keyword tags), fragments (see pack)."""
 
     config: IndexConfig
     pmap: DataFrame
@@ -44,17 +44,24 @@ class PortalIndex:
     shortcut: DataFrame
     seed: DataFrame | None = None
     fragments: DataFrame | None = None
+    path: str | None = None  #: where the tables were saved
 
     TABLES = ("pmap", "portals", "entry", "shortcut", "seed", "fragments")
 
     def save(self, path: str) -> str:
-        """Parquet under path: clustered by part, sorted by node within, and the configuration beside."""
+        """Parquet under path: clustered by part, sorted by node within, and the configuration beside.
+
+        Fragments: a folder and one file for each part, so a scan deals the parts out to as many tasks as the session has
+        cores, and parts that a query leaves out are never opened. A file is one row group, which no scan splits, with pages
+        of few rows in the order of keywords, so that of a file only the pages of the keywords asked for are read.
+        """
         for name in self.TABLES:
             df = getattr(self, name)
             if df is None:
                 continue
             if name == "fragments":
-                df.write.mode("overwrite").parquet(f"{path}/{name}")
+                writer = df.write.mode("overwrite").partitionBy("part").option("parquet.block.size", 1 << 40)
+                writer.option("parquet.page.row.count.limit", PAGE_ROWS).parquet(f"{path}/{name}")
             else:
                 order = ["part", *[c for c in df.columns if c != "part"]]
                 df.repartitionByRange("part", *[c for c in ("node", "u", "keyword") if c in df.columns][:1]).sortWithinPartitions(*order).write.mode("overwrite").parquet(f"{path}/{name}")
@@ -66,7 +73,7 @@ class PortalIndex:
     @classmethod
     def load(cls, spark: SparkSession, path: str) -> PortalIndex:
         row = spark.read.schema("config string, tables array<string>").json(f"{path}/manifest").first()
-        return cls(IndexConfig(**json.loads(row["config"])), **{n: spark.read.parquet(f"{path}/{n}") for n in row["tables"]})
+        return cls(IndexConfig(**json.loads(row["config"])), **{n: spark.read.parquet(f"{path}/{n}") for n in row["tables"]}, path=path)
 
 
 FOUND = "part int, node bigint, portal bigint, dist bigint, shortcut boolean"
@@ -74,18 +81,17 @@ FOUND = "part int, node bigint, portal bigint, dist bigint, shortcut boolean"
 
 def _rows(csr: Csr, part: int, inside: np.ndarray, is_portal: np.ndarray, sources: np.ndarray, limit: int | None, tie_rule: str) -> pd.DataFrame:
     """Entries of the outside nodes and shortcuts, from one bounded search per source portal."""
-    adjacent = [list(zip(csr.nbr[a:b].tolist(), csr.wt[a:b].tolist())) for a, b in zip(csr.offs, csr.offs[1:])]
-    ids, own, portal = csr.ids.tolist(), inside.tolist(), is_portal.tolist()
-    out = []
+    adjacent = Adjacency(csr.offs, csr.nbr, csr.wt)
+    own, portal = inside.tobytes(), is_portal.tobytes()
+    node, source, dist, short = [], [], [], []
     for s in sources.tolist():
         for u, d, clean in portal_search(adjacent, own, s, limit, tie_rule):
-            if u == s:
-                out.append((part, ids[s], ids[s], 0, False))
-            elif clean and not own[u]:
-                out.append((part, ids[u], ids[s], d, False))
-            elif clean and portal[u] and s < u:
-                out.append((part, ids[s], ids[u], d, True))
-    return pd.DataFrame(out, columns=["part", "node", "portal", "dist", "shortcut"])
+            if u == s or clean and (not own[u] or portal[u] and s < u):
+                node.append(u)
+                source.append(s)
+                dist.append(d)
+                short.append(u != s and own[u] != 0)
+    return pd.DataFrame({"part": np.int32(part), "node": csr.ids[np.array(node, np.int64)], "portal": csr.ids[np.array(source, np.int64)], "dist": np.array(dist, np.int64), "shortcut": np.array(short, bool)})
 
 
 def _split(found: DataFrame) -> tuple[DataFrame, DataFrame]:
@@ -112,9 +118,12 @@ def build_local(net: RoadNetwork, pmap: DataFrame, max_radius: int | None, tie_r
         for batch in batches:
             for part, own in batch.groupby("part"):
                 inside = part_of == part
-                yield _rows(csr, int(part), inside, at_edge & inside, csr.local(np.sort(own["node"].to_numpy())), max_radius, tie_rule)
+                sources = csr.local(np.sort(own["node"].to_numpy()))
+                for at in range(0, len(sources), SLICE):
+                    yield _rows(csr, int(part), inside, at_edge & inside, sources[at : at + SLICE], max_radius, tie_rule)
 
-    return ports, *_split(ports.repartition("part", "node").mapInPandas(search, FOUND))
+    slices = spark.sparkContext.defaultParallelism
+    return ports, *_split(ports.repartition(slices, "part", "node").mapInPandas(search, FOUND))
 
 
 def halo(net: RoadNetwork, ports: DataFrame, max_radius: int | None) -> DataFrame:
@@ -127,11 +136,14 @@ SLICE = 256  #: source portals that one task searches from, about
 
 def build_halo(net: RoadNetwork, pmap: DataFrame, max_radius: int | None, tie_rule: str = "all") -> tuple[DataFrame, DataFrame, DataFrame]:
     """(portals, entry, shortcut); each task gets one part's surroundings only, i.e. the edges whose both ends lie within
-    max_radius of the part's portals. Parts with many portals go to several tasks, each with a slice of the sources."""
+    max_radius of the part's portals. Where there are fewer parts than the cluster has slots, parts with many portals go to
+    several tasks, each with a copy of the surroundings and a slice of the sources; copies are as many as fill the slots."""
     ports = cut(partition.portals(net, pmap))
     near = halo(net, ports, max_radius).select("part", "node")
     edges = near.withColumnRenamed("node", "a").join(net.edges, "a").join(near.withColumnRenamed("node", "b"), ["part", "b"]).select("part", "a", "b", "w")
-    slices = ports.groupBy("part").agg(F.ceil(F.count("*") / SLICE).cast("int").alias("slices"))
+    sizes = cut(ports.groupBy("part").agg(F.count("*").alias("n")))
+    spread = max(1, -(-2 * net.nodes.sparkSession.sparkContext.defaultParallelism // max(1, sizes.count())))
+    slices = F.broadcast(sizes.select("part", F.least(F.lit(spread), F.ceil(F.col("n") / SLICE)).cast("int").alias("slices")))
     own = ports.join(pmap.select("node", F.col("part").alias("home")), "node").filter("part = home")
     ends = near.join(pmap.withColumnRenamed("part", "home"), "node").filter("part = home").select("part", F.col("node").alias("a"), F.lit(None).cast("bigint").alias("b"), F.lit(0).cast("bigint").alias("w"))
     marks = own.select("part", F.col("node").alias("a"), F.lit(None).cast("bigint").alias("b"), F.lit(1).cast("bigint").alias("w"))
@@ -211,40 +223,54 @@ def seed_table(entry: DataFrame, inverted: DataFrame, salts: int = 16) -> DataFr
     return first.groupBy("part", "keyword", "node").agg(F.min("m").alias("m")).select("part", "keyword", "node", "m.dist", "m.holder")
 
 
-FRAGMENT = "part int, ids array<bigint>, offs array<int>, nbr array<int>, wt array<bigint>, seed_kw array<string>, seed_offs array<int>, seed_node array<int>, seed_dist array<bigint>, seed_holder array<bigint>"
+GRAPH = "part int, ids array<bigint>, offs array<int>, nbr array<int>, wt array<bigint>"
+PAGE_ROWS = 32  #: rows of a page of the fragments' files
+
+
+def packed_seeds(seed: DataFrame) -> DataFrame:
+    """The rows of pack that hold seeds."""
+    empty, none32 = F.lit(None).cast("array<bigint>"), F.lit(None).cast("array<int>")
+    s = seed.filter("keyword <> ''").groupBy("part", "keyword").agg(F.sort_array(F.collect_list(F.struct("dist", "holder", "node"))).alias("s"))
+    return s.select("part", "keyword", F.col("s")[0]["dist"].alias("least"), empty.alias("ids"), none32.alias("offs"), none32.alias("nbr"), empty.alias("wt"), *[F.col(f"s.{c}").alias(f"seed_{c}") for c in ("dist", "holder", "node")])
 
 
-def pack(net: RoadNetwork, pmap: DataFrame, shortcut: DataFrame, seed: DataFrame) -> DataFrame:
-    """One row a part: its nodes, the edges within and the shortcuts as adjacency arrays, and its seeds by keyword and distance."""
+def pack(net: RoadNetwork, pmap: DataFrame, shortcut: DataFrame, seed: DataFrame | None = None) -> DataFrame:
+    """The fragments: (part, keyword, least, ids, offs, nbr, wt, seed_dist, seed_holder, seed_node). Of each part first a row
+    with an empty keyword and the adjacency arrays of its nodes, its edges and the shortcuts, then a row for each keyword with
+    its seeds by distance, of which least is the first. A part's rows lie in one task, in this order."""
     pa = pmap.select(F.col("node").alias("a"), F.col("part").alias("pa"))
     pb = pmap.select(F.col("node").alias("b"), F.col("part").alias("pb"))
-    none = F.lit(None)
-    inner = net.edges.join(pa, "a").join(pb, "b").filter("pa = pb").select(F.col("pa").alias("part"), F.lit("e").alias("kind"), "a", "b", F.col("w"), none.cast("string").alias("keyword"))
-    extra = shortcut.select("part", F.lit("e").alias("kind"), F.col("u").alias("a"), F.col("v").alias("b"), F.col("dist").alias("w"), none.cast("string").alias("keyword"))
-    nodes = pmap.select("part", F.lit("n").alias("kind"), F.col("node").alias("a"), none.cast("bigint").alias("b"), none.cast("bigint").alias("w"), none.cast("string").alias("keyword"))
-    seeds = seed.select("part", F.lit("s").alias("kind"), F.col("node").alias("a"), F.col("holder").alias("b"), F.col("dist").alias("w"), "keyword")
+    none = F.lit(None).cast("bigint")
+    inner = net.edges.join(pa, "a").join(pb, "b").filter("pa = pb").select(F.col("pa").alias("part"), "a", "b", "w")
+    extra = shortcut.select("part", F.col("u").alias("a"), F.col("v").alias("b"), F.col("dist").alias("w"))
+    nodes = pmap.select("part", F.col("node").alias("a"), none.alias("b"), none.alias("w"))
 
     def fold(key, rows: pd.DataFrame) -> pd.DataFrame:
-        kind = rows["kind"].to_numpy()
-        e, s = rows[kind == "e"], rows[kind == "s"].sort_values(["keyword", "w", "b", "a"])
-        csr = Csr.of(rows.loc[kind == "n", "a"].to_numpy(np.int64), *(e[c].to_numpy(np.int64) for c in "abw"))
-        words, starts = np.unique(s["keyword"].to_numpy(dtype=str), return_index=True)
-        made = {"part": key[0], "ids": csr.ids, "offs": csr.offs.astype(np.int32), "nbr": csr.nbr.astype(np.int32), "wt": csr.wt, "seed_kw": words.astype(object), "seed_offs": np.r_[starts, len(s)].astype(np.int32), "seed_node": csr.local(s["a"].to_numpy(np.int64)).astype(np.int32), "seed_dist": s["w"].to_numpy(np.int64), "seed_holder": s["b"].to_numpy(np.int64)}
-        return pd.DataFrame([made])
+        e = rows[rows["b"].notna()]
+        csr = Csr.of(rows.loc[rows["b"].isna(), "a"].to_numpy(np.int64), *(e[c].to_numpy(np.int64) for c in "abw"))
+        return pd.DataFrame([{"part": key[0], "ids": csr.ids, "offs": csr.offs.astype(np.int32), "nbr": csr.nbr.astype(np.int32), "wt": csr.wt}])
 
-    return inner.unionByName(extra).unionByName(nodes).unionByName(seeds).groupBy("part").applyInPandas(fold, FRAGMENT)
+    graph = inner.unionByName(extra).unionByName(nodes).groupBy("part").applyInPandas(fold, GRAPH)
+    empty = F.lit(None).cast("array<bigint>")
+    rows = graph.select("part", F.lit("").alias("keyword"), none.alias("least"), "ids", "offs", "nbr", "wt", empty.alias("seed_dist"), empty.alias("seed_holder"), empty.alias("seed_node"))
+    if seed is not None:
+        rows = rows.unionByName(packed_seeds(seed))
+    return rows.repartition("part").sortWithinPartitions("part", "keyword")
 
 
 BUILDS = {"local": build_local, "halo": build_halo, "relational": build_relational}
 
 
 def build(net: RoadNetwork, pmap: DataFrame, config: IndexConfig, inverted: DataFrame | None = None) -> PortalIndex:
-    """The index by config.method; with postings also the seed table and the packed fragments (which take lean shortcuts)."""
+    """The index by config.method, with the packed fragments (which take lean shortcuts); with postings also the seeds."""
     pmap = cut(pmap)
     ports, entry, shortcut = BUILDS[config.method](net, pmap, config.max_radius, config.tie_rule)
     slim = cut(lean(net, shortcut))
     made = PortalIndex(replace(config, edges=net.edges.count()), pmap, ports, entry, slim if config.drop_redundant else shortcut)
-    if inverted is None:
-        return made
-    seed = cut(seed_table(entry, inverted))
-    return replace(made, seed=seed, fragments=pack(net, pmap, slim, seed))
+    return with_tags(made, net, inverted)
+
+
+def with_tags(made: PortalIndex, net: RoadNetwork, inverted: DataFrame | None) -> PortalIndex:
+    """The index with other keyword tags: seeds and fragments anew, entries and shortcuts as they are."""
+    seed = None if inverted is None else cut(seed_table(made.entry, inverted))
+    return replace(made, seed=seed, fragments=pack(net, made.pmap, lean(net, made.shortcut), seed), path=None)

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import statistics
 import time
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame
@@ -32,9 +33,54 @@ def shortcut_ratio(index: PortalIndex) -> float:
 
 
 def index_bytes(index: PortalIndex) -> dict[str, int]:
-    """Rows times the width of their columns, and rows, for entries and shortcuts over all parts."""
-    n, m = index.entry.count(), index.shortcut.count()
-    return {"entry_rows": n, "entry_bytes": 28 * n, "shortcut_rows": m, "shortcut_bytes": 28 * m}
+    """Bytes that each table of a saved index takes in its files, over all parts."""
+    if index.path is None:
+        raise ValueError("the index is not saved")
+    sc = index.pmap.sparkSession.sparkContext
+    size = {}
+    for name in index.TABLES:
+        if getattr(index, name) is not None:
+            where = sc._jvm.org.apache.hadoop.fs.Path(f"{index.path}/{name}")
+            size[name] = where.getFileSystem(sc._jsc.hadoopConfiguration()).getContentSummary(where).getLength()
+    return size
+
+
+def total_size(index: PortalIndex) -> dict[str, int]:
+    """Rows of both structures over all parts, i.e. the ratios' numerators times the number of parts."""
+    return {"entries": index.entry.count(), "shortcuts": index.shortcut.count()}
+
+
+def work(df: DataFrame) -> dict[str, int]:
+    """Run df and count tasks and the bytes shuffled between them."""
+    sc = df.sparkSession.sparkContext
+    group = uuid.uuid4().hex
+    sc.setJobGroup(group, "measured")
+    try:
+        df.write.format("noop").mode("overwrite").save()
+    finally:
+        sc._jsc.clearJobGroup()
+    sc._jsc.sc().listenerBus().waitUntilEmpty()
+    store, tracker = sc._jsc.sc().statusStore(), sc.statusTracker()
+    total = {"tasks": 0, "shuffle_bytes": 0}
+    for job in tracker.getJobIdsForGroup(group):
+        for stage in tracker.getJobInfo(job).stageIds:
+            seen = store.lastStageAttempt(stage)
+            total["tasks"] += seen.numCompleteTasks()
+            total["shuffle_bytes"] += seen.shuffleWriteBytes()
+    return total
+
+
+def scanned(df: DataFrame) -> dict[str, int]:
+    """Run df and count what its first scan opened and decoded: files, rows. Rows in pages and files that the pushed filters
+    exclude are not decoded. (Bytes read are not told apart here: Parquet's vectored reads escape Spark's byte counter.)"""
+    df.collect()
+    found = {m._1(): m._2().value() for m in _each(df._jdf.queryExecution().executedPlan().collectLeaves().head().metrics().iterator())}
+    return {"files": found["numFiles"], "rows": found["numOutputRows"]}
+
+
+def _each(it):
+    while it.hasNext():
+        yield it.next()
 
 
 def partition_quality(net: RoadNetwork, pmap: DataFrame) -> DataFrame:

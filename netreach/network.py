@@ -33,7 +33,20 @@ class Csr:
         return np.searchsorted(self.ids, ids)
 
 
-CSR_BYTES = 8 << 30  #: larger graphs are not brought to one worker
+class Adjacency(dict):
+    """node -> [(weight, neighbour)], lightest first, made from a Csr's arrays when a search first meets the node, so that a search
+    costs what it reaches and not what the network holds."""
+
+    def __init__(self, offs, nbr, wt):
+        self.offs, self.nbr, self.wt = offs, nbr, wt
+
+    def __missing__(self, u: int) -> list[tuple[int, int]]:
+        a, b = self.offs[u], self.offs[u + 1]
+        made = self[u] = sorted(zip(self.wt[a:b].tolist(), self.nbr[a:b].tolist()))
+        return made
+
+
+CSR_BYTES = 1 << 30  #: larger graphs are not brought to the driver and one worker; Spark's own limit on results is as much
 
 
 @dataclass(frozen=True)
@@ -51,7 +64,7 @@ class RoadNetwork:
     def csr(self, limit: int = CSR_BYTES) -> Csr:
         """The whole network on the driver, refused above a size limit."""
         n, m = self.nodes.count(), self.edges.count()
-        if 8 * n + 32 * m > limit:
+        if 24 * n + 32 * m > limit:  # with the node's part
             raise MemoryError(f"{n} nodes and {m} edges exceed the limit for one worker; use the halo or frontier methods")
         e = self.edges.toPandas()
         return Csr.of(self.nodes.select("node").toPandas()["node"].to_numpy(np.int64), *(e[c].to_numpy(np.int64) for c in "abw"))
@@ -77,11 +90,17 @@ def normalize(edges: DataFrame, nodes: DataFrame | None = None, scale: float | N
 
 
 def tile(net: RoadNetwork, copies: int) -> RoadNetwork:
-    """The network `copies` times over, each copy's greatest node joined to the next one's least by an edge of weight 1000."""
-    low, high = net.nodes.agg(F.min("node"), F.max("node")).first()
-    step = high - low + 1
+    """The network `copies` times over, side by side. With coordinates each copy lies east of the one before and is joined to it
+    along the column between them, from each node of the greatest x to that of the least x at the same y; without, the copy's
+    greatest node is joined to the next one's least. Edges between copies weigh 1000."""
+    low, high, west, east = net.nodes.agg(F.min("node"), F.max("node"), F.min("x"), F.max("x")).first()
+    step, wide = high - low + 1, 0 if west is None else east - west + 1
     k = net.nodes.sparkSession.range(copies).select(F.col("id").alias("k"))
-    nodes = net.nodes.crossJoin(F.broadcast(k)).select((F.col("node") + F.col("k") * step).alias("node"), (F.col("x") + F.col("k") * 0).alias("x"), "y")
+    nodes = net.nodes.crossJoin(F.broadcast(k)).select((F.col("node") + F.col("k") * step).alias("node"), (F.col("x") + F.col("k") * wide).alias("x"), "y")
     edges = net.edges.crossJoin(F.broadcast(k)).select((F.col("a") + F.col("k") * step).alias("a"), (F.col("b") + F.col("k") * step).alias("b"), "w")
-    seams = k.filter(F.col("k") < copies - 1).select((F.lit(high) + F.col("k") * step).alias("a"), (F.lit(low) + (F.col("k") + 1) * step).alias("b"), F.lit(1000).cast("bigint").alias("w"))
+    if west is None:
+        ends = net.nodes.sparkSession.createDataFrame([(high, low)], "a bigint, b bigint")
+    else:
+        ends = net.nodes.filter(F.col("x") == east).select(F.col("node").alias("a"), "y").join(net.nodes.filter(F.col("x") == west).select(F.col("node").alias("b"), "y"), "y").select("a", "b")
+    seams = ends.crossJoin(F.broadcast(k.filter(F.col("k") < copies - 1))).select((F.col("a") + F.col("k") * step).alias("a"), (F.col("b") + (F.col("k") + 1) * step).alias("b"), F.lit(1000).cast("bigint").alias("w"))
     return RoadNetwork(nodes, edges.unionAll(seams))

@@ -51,7 +51,7 @@ CROSS = "crossing AS (SELECT a, b, w, p.part AS pa, q.part AS pb FROM edges JOIN
 PORTALS = "portals AS (SELECT pa AS part, a AS node FROM crossing UNION SELECT pb, b FROM crossing)"
 
 
-def reach(words: list[str], r: int, name: str = "reach") -> str:
+def reach(words: list[str], r: int | str, name: str = "reach") -> str:
     """name(keyword, node, c): c // BIG is the least distance, c % BIG the least holder at it."""
     some = ", ".join(f"'{w}'" for w in sorted(set(words)))
     return f"""
@@ -72,6 +72,17 @@ pd(portal, node, d) USING KEY (portal, node) AS (
   WHERE r.d + a.w <= {limit} AND (o.d IS NULL OR r.d + a.w < o.d) GROUP BY 1, 2)"""
 
 
+def avoiding(limit: int) -> str:
+    """clean(portal, node, d): least distances along paths that meet no node of the portal's part but the portal itself, before
+    the last node."""
+    return f"""
+clean(portal, node, d) USING KEY (portal, node) AS (
+  SELECT DISTINCT node AS portal, node, CAST(0 AS BIGINT) AS d FROM portals
+  UNION
+  SELECT r.portal, a.v, min(r.d + a.w) FROM clean r JOIN arcs a ON a.u = r.node JOIN pmap h ON h.node = r.node JOIN pmap o ON o.node = r.portal LEFT JOIN recurring.clean old ON old.portal = r.portal AND old.node = a.v
+  WHERE (r.node = r.portal OR h.part <> o.part) AND r.d + a.w <= {limit} AND (old.d IS NULL OR r.d + a.w < old.d) GROUP BY 1, 2)"""
+
+
 ENTRIES = """
 own AS (SELECT p.part, pd.portal, pd.node, pd.d, m.part AS home FROM pd JOIN portals p ON p.node = pd.portal JOIN pmap m ON m.node = pd.node),
 outside AS (SELECT part, portal, node, d FROM own WHERE home <> part),

@@ -23,7 +23,9 @@ def blocks(net: RoadNetwork, px: int, py: int) -> DataFrame:
 
 
 def hashed(net: RoadNetwork, n_parts: int) -> DataFrame:
-    return net.nodes.select("node", F.pmod(F.xxhash64("node"), F.lit(n_parts)).cast("int").alias("part"))
+    """Parts by the first 32 bits of the id's md5, which any SQL engine can repeat."""
+    head = F.conv(F.substring(F.md5(F.col("node").cast("string")), 1, 8), 16, 10).cast("bigint")
+    return net.nodes.select("node", F.pmod(head, F.lit(n_parts)).cast("int").alias("part"))
 
 
 def ranged(net: RoadNetwork, n_parts: int) -> DataFrame:
@@ -119,6 +121,9 @@ def _settle(adjacent: dict, weight: dict, part: dict, n_parts: int, most: float,
     return sum(w for u in adjacent for v, w in adjacent[u].items() if u < v and part[u] != part[v])
 
 
+DRIVER_MOST = 250_000  #: nodes of a coarse graph that the driver splits; edges may be eight times as many
+
+
 def multilevel(net: RoadNetwork, n_parts: int, seed: int = 1, imbalance: float = 1.03, restarts: int = 8, small: int = 50, rounds: int = 2, driver_nodes: int = 4096) -> DataFrame:
     """pmap by coarsening, an initial split and refinement.
 
@@ -156,6 +161,8 @@ def multilevel(net: RoadNetwork, n_parts: int, seed: int = 1, imbalance: float =
         before, size = size, level.count()
         if size > 0.9 * before:
             break
+    if size > DRIVER_MOST or links.count() > 8 * DRIVER_MOST:
+        raise MemoryError(f"the network does not coarsen below {size} nodes, which are too many for the driver; use bisect, ranged or hashed parts")
     weight = {r["id"]: r["size"] for r in level.collect()}
     adjacent: dict[int, dict[int, int]] = {u: {} for u in sorted(weight)}
     for r in links.collect():

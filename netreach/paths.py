@@ -7,12 +7,13 @@ from heapq import heappop, heappush
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .network import Adjacency
 from .session import Scratch
 
 TIE_RULES = ("all", "some", "none")
 
 
-def portal_search(adjacent: list[list[tuple[int, int]]], inside: list[bool], source: int, limit: int | None, tie_rule: str = "all") -> list[tuple[int, int, bool]]:
+def portal_search(adjacent: Adjacency, inside: bytes, source: int, limit: int | None, tie_rule: str = "all") -> list[tuple[int, int, bool]]:
     """(node, dist, clean) for every node within limit of a portal of the part that `inside` marks.
 
     clean: the portal is first-touch for the node, i.e. of the shortest paths between them all ("all") or at least one
@@ -28,10 +29,10 @@ def portal_search(adjacent: list[list[tuple[int, int]]], inside: list[bool], sou
         done.add(u)
         out.append((u, d, tie_rule == "none" or not spoilt[u]))
         hands_on = spoilt[u] or (inside[u] and u != source)
-        for v, w in adjacent[u]:
+        for w, v in adjacent[u]:
             nd = d + w
             if limit is not None and nd > limit:
-                continue
+                break
             old = dist.get(v)
             if old is None or nd < old:
                 dist[v], spoilt[v] = nd, hands_on
@@ -41,7 +42,7 @@ def portal_search(adjacent: list[list[tuple[int, int]]], inside: list[bool], sou
     return out
 
 
-def reach(offs: list[int], nbr: list[int], wt: list[int], seeds: list[tuple[int, int, int]], r: int) -> dict[int, tuple[int, int]]:
+def reach(adjacent: Adjacency, seeds: list[tuple[int, int, int]], r: int) -> dict[int, tuple[int, int]]:
     """node -> (dist, holder) within r of seeds (dist, holder, node); of holders at the same distance the least."""
     heap = [s for s in seeds if s[0] <= r]
     heap.sort()
@@ -51,9 +52,11 @@ def reach(offs: list[int], nbr: list[int], wt: list[int], seeds: list[tuple[int,
         if u in found:
             continue
         found[u] = (d, h)
-        for k in range(offs[u], offs[u + 1]):
-            nd, v = d + wt[k], nbr[k]
-            if nd <= r and v not in found:
+        for w, v in adjacent[u]:
+            nd = d + w
+            if nd > r:
+                break
+            if v not in found:
                 heappush(heap, (nd, h, v))
     return found
 
@@ -69,14 +72,15 @@ def frontier(arcs: DataFrame, seeds: DataFrame, keys: list[str], limit: int | No
     least = F.min(F.struct("dist", "holder") if payload else F.struct("dist")).alias("m")
     tidy = lambda df: df.groupBy(*keys, "node").agg(least).select(*keys, "node", *[F.col(f"m.{c}").alias(c) for c in cols[len(keys) + 1 :]])
     scratch = Scratch(arcs.sparkSession)
-    best = scratch.keep(tidy(seeds.select(*cols)))
-    front = best
+    arcs = scratch.keep(arcs)
+    front = scratch.keep(tidy(seeds.select(*cols)))
+    deltas = [front]  # each round's rows beat those before, so the least of all is what stands
+    value = F.struct(*cols[len(keys) + 1 :])
     while not front.isEmpty():
         step = front.join(arcs, F.col("node") == F.col("u")).select(*keys, F.col("v").alias("node"), (F.col("dist") + F.col("w")).alias("dist"), *(["holder"] if payload else []))
         if limit is not None:
             step = step.filter(F.col("dist") <= limit)
-        old = best.select(*keys, "node", F.struct(*cols[len(keys) + 1 :]).alias("old"))
-        better = tidy(step).join(old, [*keys, "node"], "left").filter(F.col("old").isNull() | (F.struct(*cols[len(keys) + 1 :]) < F.col("old"))).select(*cols)
-        front = scratch.keep(better)
-        best = scratch.keep(best.join(front.select(*keys, "node"), [*keys, "node"], "left_anti").unionByName(front))
-    return scratch.finish(best)
+        old = scratch.read(deltas).groupBy(*keys, "node").agg(F.min(value).alias("old"))
+        front = scratch.keep(tidy(step).join(old, [*keys, "node"], "left").filter(F.col("old").isNull() | (value < F.col("old"))).select(*cols))
+        deltas.append(front)
+    return scratch.finish(tidy(scratch.read(deltas)))

@@ -2,16 +2,17 @@
 
 from __future__ import annotations
 
+import time
 from collections.abc import Iterator
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .index import PortalIndex
-from .network import Csr, RoadNetwork
+from .index import PortalIndex, pack, packed_seeds, seed_table
+from .network import Adjacency, RoadNetwork
 from .paths import reach
 
 
@@ -41,55 +42,107 @@ RESULT = "query_id bigint, part int, node bigint, keyword string, dist bigint, h
 COUNTERS = "query_id bigint, part int, seeds bigint, settled bigint, arcs bigint, results bigint"
 
 
-def _run_fragment(row, requests: list[Request], farthest: dict[str, int], counters: bool) -> list[tuple]:
-    """Answer all requests on one fragment. Each keyword is expanded once, to the greatest radius asked with it, and a request
-    stops at the first of its keywords that the fragment has no seed for."""
-    slot = {k: i for i, k in enumerate(row.seed_kw)}
-    offs, nbr, wt, ids = row.offs.tolist(), row.nbr.tolist(), row.wt.tolist(), row.ids
+class _Part:
+    """A part's graph and the seeds of some keywords, as their rows come in."""
+
+    def __init__(self, part: int):
+        self.part, self.ids, self.seeds = part, None, {}
+
+    def take(self, row) -> None:
+        if row.keyword:
+            self.seeds[row.keyword] = (row.seed_dist, row.seed_holder, row.seed_node)
+        else:
+            self.ids, self.offs, self.adjacent = row.ids, row.offs, Adjacency(row.offs, row.nbr, row.wt)
+
+    def expand(self, keyword: str, r: int) -> dict[int, tuple[int, int]]:
+        dist, holder, node = self.seeds[keyword]
+        n = int(np.searchsorted(dist, r, side="right"))
+        return reach(self.adjacent, list(zip(dist[:n].tolist(), holder[:n].tolist(), np.searchsorted(self.ids, node[:n]).tolist())), r)
+
+
+def _answer_part(p: _Part, requests: list[Request], farthest: dict[str, int], counters: bool) -> list[tuple]:
+    """Answer all requests on one part. Each keyword is expanded once, to the greatest radius asked with it, and a request
+    stops at the first of its keywords that the part has no seed for."""
+    if p.ids is None:
+        raise ValueError(f"the rows of part {p.part} are not in one task; the fragments need to be saved again")
     known: dict[str, dict[int, tuple[int, int]]] = {}
     work: dict[str, int] = {}
     out = []
     for q in requests:
-        seeds_of = []
-        for k in q.keywords:
-            a, b = (row.seed_offs[slot[k]], row.seed_offs[slot[k] + 1]) if k in slot else (0, 0)
-            seeds_of.append((int(np.searchsorted(row.seed_dist[a:b], q.r, side="right")), k, a))
+        seeds_of = [(int(np.searchsorted(p.seeds[k][0], q.r, side="right")) if k in p.seeds else 0, k) for k in q.keywords]
         common, settled, arcs = None, 0, 0
-        for n, k, a in sorted(seeds_of):
+        for n, k in sorted(seeds_of):
             if not n:
                 common = set()
                 break
             if k not in known:
-                far = int(np.searchsorted(row.seed_dist[a : row.seed_offs[slot[k] + 1]], farthest[k], side="right"))
-                known[k] = reach(offs, nbr, wt, list(zip(row.seed_dist[a : a + far].tolist(), row.seed_holder[a : a + far].tolist(), row.seed_node[a : a + far].tolist())), farthest[k])
-                work[k] = sum(offs[u + 1] - offs[u] for u in known[k]) if counters else 0
+                known[k] = p.expand(k, farthest[k])
+                work[k] = int(sum(p.offs[u + 1] - p.offs[u] for u in known[k])) if counters else 0
             settled, arcs = settled + len(known[k]), arcs + work[k]
             mine = {u for u, (d, _) in known[k].items() if d <= q.r}
             common = mine if common is None else common & mine
             if not common:
                 break
         if counters:
-            out.append((q.query_id, row.part, sum(n for n, _, _ in seeds_of), settled, arcs, len(common)))
+            out.append((q.query_id, p.part, sum(n for n, _ in seeds_of), settled, arcs, len(common)))
         else:
-            out.extend((q.query_id, row.part, int(ids[u]), k, *known[k][u]) for u in sorted(common) for k in q.keywords)
+            out.extend((q.query_id, p.part, int(p.ids[u]), k, *known[k][u]) for u in sorted(common) for k in q.keywords)
     return out
 
 
-def _kernel(requests: list[Request], counters: bool):
-    farthest: dict[str, int] = {}
+def parts_of(batches: Iterator[pd.DataFrame]) -> Iterator[_Part]:
+    """The parts of a task's rows, one after the other; no more than one is held."""
+    at = None
+    for batch in batches:
+        for row in batch.itertuples(index=False):
+            if at is None or row.part != at.part:
+                if at is not None:
+                    yield at
+                at = _Part(int(row.part))
+            at.take(row)
+    if at is not None:
+        yield at
+
+
+def _farthest(requests: list[Request]) -> dict[str, int]:
+    far: dict[str, int] = {}
     for q in requests:
         for k in q.keywords:
-            farthest[k] = max(farthest.get(k, 0), q.r)
+            far[k] = max(far.get(k, 0), q.r)
+    return far
+
+
+def _kernel(requests: list[Request], counters: bool):
+    farthest = _farthest(requests)
     columns = [c.split()[0] for c in (COUNTERS if counters else RESULT).split(", ")]
 
     def answer(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for batch in batches:
-            for row in batch.itertuples(index=False):
-                yield pd.DataFrame(_run_fragment(row, requests, farthest, counters), columns=columns)
+        for part in parts_of(batches):
+            yield pd.DataFrame(_answer_part(part, requests, farthest, counters), columns=columns)
 
     return answer
 
 
+def _clock(requests: list[Request]):
+    farthest = _farthest(requests)
+
+    def seconds(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for part in parts_of(batches):
+            began = time.perf_counter()
+            _answer_part(part, requests, farthest, False)
+            yield pd.DataFrame({"part": [part.part], "seconds": [time.perf_counter() - began]})
+
+    return seconds
+
+
+def _asked(index: PortalIndex, requests: list[Request]) -> DataFrame:
+    """The rows of the fragments that the requests need: the graphs, and the seeds of their keywords where one is near enough."""
+    words = sorted({k for q in requests for k in q.keywords})
+    near = F.col("keyword").isin(words) & (F.col("least") <= max((q.r for q in requests), default=0))
+    columns = ["part", "keyword", "ids", "offs", "nbr", "wt", "seed_dist", "seed_holder", "seed_node"]
+    return index.fragments.filter((F.col("keyword") == "") | near).select(*columns)
+
+
 def _checked(index: PortalIndex, requests: list[Request]) -> None:
     cap = index.config.max_radius
     worst = max((q.r for q in requests), default=0)
@@ -107,11 +160,12 @@ def live_parts(index: PortalIndex, keywords: list[str], r: int) -> list[int]:
 def run_many(index: PortalIndex, requests: list[Request], prune: bool = False, slots: int | None = None, counters: bool = False) -> DataFrame:
     """(query_id, part, node, keyword, dist, holder) for each request, node and keyword; or each request's work counters.
 
-    A narrow plan: scan of the packed fragments and one Python stage, no exchange. prune: look up the parts that can answer
-    first, and push them into the scan. slots: fewer tasks than fragments, by coalescing.
+    A narrow plan: scan of the fragments, where every part is one file, and one Python stage, no exchange. Parts are dealt out
+    to the cluster's cores by the scan; of a part, the graph and the seeds of the keywords asked are read. prune: look up the
+    parts that can answer first; the others are not opened. slots: fewer tasks than the scan makes, by coalescing.
     """
     _checked(index, requests)
-    fragments = index.fragments
+    fragments = _asked(index, requests)
     if prune:
         parts = sorted({p for q in requests for p in live_parts(index, list(q.keywords), q.r)})
         fragments = fragments.filter(F.col("part").isin(parts))
@@ -120,6 +174,12 @@ def run_many(index: PortalIndex, requests: list[Request], prune: bool = False, s
     return fragments.mapInPandas(_kernel(requests, counters), COUNTERS if counters else RESULT)
 
 
+def part_seconds(index: PortalIndex, requests: list[Request]) -> DataFrame:
+    """(part, seconds): how long the kernel takes over each part, measured in its task without start-up, scan and transfer."""
+    _checked(index, requests)
+    return _asked(index, requests).mapInPandas(_clock(requests), "part int, seconds double")
+
+
 def run(index: PortalIndex, keywords: list[str], r: int, on_exceed: str = "error", fallback=None, **options) -> DataFrame:
     """(part, node, keyword, dist, holder) of one query. on_exceed="scan": beyond the index's cap, call fallback(keywords, r)."""
     request = Request(0, tuple(keywords), r)
@@ -133,60 +193,76 @@ def run(index: PortalIndex, keywords: list[str], r: int, on_exceed: str = "error
 
 def portal_only(index: PortalIndex, net: RoadNetwork, inverted: DataFrame, keywords: list[str], r: int) -> DataFrame:
     """The query with seeds at portals alone, which misses what holders inside a part reach. Kept to show that these are needed."""
-    from .index import pack, seed_table
-
     seed = seed_table(index.entry, inverted.join(index.portals.select("part", "node"), ["part", "node"], "left_anti")).filter("node <> holder")
-    from dataclasses import replace
-
     return run(replace(index, fragments=pack(net, index.pmap, index.shortcut, seed)), keywords, r)
 
 
-def _augmented(net: RoadNetwork, index: PortalIndex) -> DataFrame:
-    """(part, a, b, w): edges within parts and shortcuts."""
-    pa = index.pmap.select(F.col("node").alias("a"), F.col("part").alias("pa"))
-    pb = index.pmap.select(F.col("node").alias("b"), F.col("part").alias("pb"))
-    inner = net.edges.join(pa, "a").join(pb, "b").filter("pa = pb").select(F.col("pa").alias("part"), "a", "b", "w")
-    return inner.unionByName(index.shortcut.select("part", F.col("u").alias("a"), F.col("v").alias("b"), F.col("dist").alias("w")))
+def seedless(index: PortalIndex, inverted: DataFrame, keywords: list[str], r: int) -> DataFrame:
+    """The query without a seed table: entries and postings are joined anew for each query, as a plain reading of the method
+    does. An ablation; the same rows."""
+    few = inverted.filter(F.col("keyword").isin(sorted(set(keywords))))
+    graphs = index.fragments.filter("keyword = ''")
+    seeds = packed_seeds(seed_table(index.entry.filter(F.col("dist") <= r), few))
+    made = graphs.unionByName(seeds).repartition("part").sortWithinPartitions("part", "keyword")
+    return run(replace(index, fragments=made), keywords, r)
 
 
-def spatial_cost(index: PortalIndex, net: RoadNetwork, sets: DataFrame, targets: DataFrame) -> DataFrame:
-    """(set_id, node, dist, holder): the least distance from each target node to the set of sets(set_id, node), up to the cap;
-    the holder is the nearest member, the least of ties. Unreached pairs have no row. Seeds by way of entries and members
-    within the part; one search for each set and part."""
+COSTS = "set_id bigint, node bigint, dist bigint, holder bigint"
+
+
+def _search_parts(index: PortalIndex, sets: DataFrame, wanted: DataFrame) -> DataFrame:
+    """COSTS of sets(set_id, node) to the nodes of wanted(part, node[, set_id]). Seeds by way of entries and members within the
+    part. The packed graphs of the parts with a wanted node meet the seeds, a row for each set, in one shuffle; a task holds
+    one graph and one set at a time."""
+    own = "set_id" in wanted.columns
     entries = index.entry.filter("node <> portal").join(sets, "node").select("part", "set_id", F.col("portal").alias("seed"), "dist", F.col("node").alias("holder"))
     inside = sets.join(index.pmap, "node").select("part", "set_id", F.col("node").alias("seed"), F.lit(0).cast("bigint").alias("dist"), F.col("node").alias("holder"))
-    wanted = targets.distinct().join(index.pmap, "node")
-    null = F.lit(None).cast("bigint")
-    rows = entries.unionByName(inside).groupBy("part", "set_id", "seed").agg(F.min(F.struct("dist", "holder")).alias("m"))
-    rows = rows.select("part", F.lit("s").alias("kind"), F.col("set_id").alias("k"), F.col("seed").alias("a"), F.col("m.dist").alias("b"), F.col("m.holder").alias("w"))
-    graph = _augmented(net, index).select("part", F.lit("e").alias("kind"), null.alias("k"), "a", "b", "w")
-    ends = wanted.select("part", F.lit("t").alias("kind"), null.alias("k"), F.col("node").alias("a"), null.alias("b"), null.alias("w"))
-    nodes = index.pmap.select("part", F.lit("n").alias("kind"), null.alias("k"), F.col("node").alias("a"), null.alias("b"), null.alias("w"))
-    live = wanted.select("part").distinct()
-    cap = index.config.max_radius
+    least = entries.unionByName(inside).groupBy("part", "set_id", "seed").agg(F.min(F.struct("dist", "holder")).alias("m"))
+    least = least.groupBy("part", "set_id").agg(F.collect_list(F.struct("m.dist", "m.holder", "seed")).alias("s"))
+    empty, none32, none = F.lit(None).cast("array<bigint>"), F.lit(None).cast("array<int>"), F.lit(0).cast("bigint")
+    targets = wanted.groupBy("part", *["set_id"] * own).agg(F.collect_set("node").alias("want"))
+    if own:  # rows of seeds carry what is asked of their set
+        least, first = least.join(targets, ["part", "set_id"]), None
+    else:
+        least, first = least.withColumn("want", empty), targets
+    columns = lambda kind, k, ids, offs, nbr, wt, want: ["part", F.lit(kind).alias("kind"), k.alias("set_id"), ids.alias("ids"), offs.alias("offs"), nbr.alias("nbr"), wt.alias("wt"), want.alias("want")]
+    rows = least.select(*columns(2, F.col("set_id"), F.col("s.seed"), none32, none32, F.col("s.dist"), F.col("want")), F.col("s.holder").alias("holder"))
+    live = targets.select("part").distinct()
+    graphs = index.fragments.filter("keyword = ''").join(live, "part", "left_semi")
+    rows = rows.unionByName(graphs.select(*columns(0, none, F.col("ids"), F.col("offs"), F.col("nbr"), F.col("wt"), empty), empty.alias("holder")))
+    if first is not None:
+        rows = rows.join(live, "part", "left_semi").unionByName(first.select(*columns(1, none, empty, none32, none32, empty, F.col("want")), empty.alias("holder")))
+    cap = index.config.max_radius if index.config.max_radius is not None else 1 << 62
+
+    def search(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        part, ids, adjacent, all_want = None, None, None, None
+        for batch in batches:
+            for row in batch.itertuples(index=False):
+                if row.kind == 0:
+                    part, ids, adjacent, all_want = row.part, row.ids, Adjacency(row.offs, row.nbr, row.wt), None
+                elif row.kind == 1:
+                    all_want = row.want
+                elif row.part == part:
+                    found = reach(adjacent, list(zip(row.wt.tolist(), row.holder.tolist(), np.searchsorted(ids, row.ids).tolist())), cap)
+                    want = np.searchsorted(ids, np.sort(all_want if row.want is None else row.want)).tolist()
+                    yield pd.DataFrame([(int(row.set_id), int(ids[u]), *found[u]) for u in want if u in found], columns=["set_id", "node", "dist", "holder"])
+
+    return rows.repartition("part").sortWithinPartitions("part", "kind", "set_id").mapInPandas(search, COSTS)
+
+
+def spatial_cost(index: PortalIndex, sets: DataFrame, targets: DataFrame) -> DataFrame:
+    """(set_id, node, dist, holder): the least distance from each target node to the set of sets(set_id, node), up to the cap;
+    the holder is the nearest member, the least of ties. Unreached pairs have no row. One search for each set and part."""
+    return _search_parts(index, sets.select("set_id", "node").distinct(), targets.select("node").distinct().join(index.pmap, "node").select("part", "node"))
+
 
-    def search(rows: pd.DataFrame) -> pd.DataFrame:
-        kind = rows["kind"].to_numpy()
-        e, s = rows[kind == "e"], rows[kind == "s"]
-        csr = Csr.of(rows.loc[kind == "n", "a"].to_numpy(np.int64), *(e[c].to_numpy(np.int64) for c in "abw"))
-        offs, nbr, wt = csr.offs.tolist(), csr.nbr.tolist(), csr.wt.tolist()
-        want = csr.local(rows.loc[kind == "t", "a"].to_numpy(np.int64)).tolist()
-        out = []
-        for k, own in s.groupby("k"):
-            seeds = list(zip(own["b"].astype(np.int64).tolist(), own["w"].astype(np.int64).tolist(), csr.local(own["a"].to_numpy(np.int64)).tolist()))
-            found = reach(offs, nbr, wt, seeds, cap if cap is not None else 1 << 62)
-            out.extend((int(k), int(csr.ids[u]), *found[u]) for u in want if u in found)
-        return pd.DataFrame(out, columns=["set_id", "node", "dist", "holder"])
-
-    rows = rows.unionByName(graph).unionByName(ends).unionByName(nodes).join(live, "part", "left_semi")
-    return rows.groupBy("part").applyInPandas(search, "set_id bigint, node bigint, dist bigint, holder bigint")
-
-
-def distance(index: PortalIndex, net: RoadNetwork, pairs: DataFrame) -> DataFrame:
-    """(u, p, dist) of pairs(u, p) no farther apart than the cap: u's entries as seeds in p's part, or u itself if inside."""
+def distance(index: PortalIndex, pairs: DataFrame) -> DataFrame:
+    """(u, p, dist) of pairs(u, p) no farther apart than the cap: u's entries as seeds in p's part, or u itself if inside. Only
+    the distances asked for leave a search."""
+    pairs = pairs.select("u", "p").distinct()
     ones = pairs.select(F.col("u").alias("set_id"), F.col("u").alias("node")).distinct()
-    costs = spatial_cost(index, net, ones, pairs.select(F.col("p").alias("node")))
-    return costs.select(F.col("set_id").alias("u"), F.col("node").alias("p"), "dist").join(pairs, ["u", "p"], "left_semi")
+    wanted = pairs.select(F.col("u").alias("set_id"), F.col("p").alias("node")).join(index.pmap, "node").select("part", "set_id", "node")
+    return _search_parts(index, ones, wanted).select(F.col("set_id").alias("u"), F.col("node").alias("p"), "dist")
 
 
 def reach_single(index: PortalIndex, keyword: str, r: int) -> DataFrame:

@@ -5,6 +5,9 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from .functions import bearing as direction
+from .session import cut
+
 STRATEGIES = ("max", "sum", "variance")
 
 
@@ -21,10 +24,19 @@ def _key(by: str) -> str:
 
 
 def rank(res: DataFrame, by: str = "max") -> DataFrame:
-    """costs and rank from 1, smaller costs first, ties by node. Ranks of the whole result need one order over it; top takes the
-    first few without."""
-    order = Window.orderBy(_key(by), "node")
-    return costs(res).withColumn("rank", F.row_number().over(order))
+    """costs and rank from 1, smaller costs first, ties by node. The rows are sorted in ranges, a task each, and written to the
+    shared folder; a row's rank is its place in its range plus the rows of the ranges before, of which only the counts reach
+    the driver. top and page take a few ranks without."""
+    ranges = cut(costs(res).repartitionByRange(_key(by), "node").sortWithinPartitions(_key(by), "node"))
+    ranges = ranges.withColumn("_at", F.monotonically_increasing_id())  # the range above bit 33, the place below
+    sizes = ranges.groupBy(F.shiftright("_at", 33).alias("range")).count().collect()
+    before, total = {}, 0
+    for r in sorted(sizes):
+        before[r["range"]], total = total, total + r["count"]
+    offsets = F.lit(0).cast("bigint")
+    if before:
+        offsets = F.element_at(F.create_map(*[F.lit(x).cast("bigint") for kv in before.items() for x in kv]), F.shiftright("_at", 33))
+    return ranges.withColumn("rank", (offsets + F.col("_at").bitwiseAND((1 << 33) - 1) + 1).cast("bigint")).drop("_at")
 
 
 def top(res: DataFrame, k: int, by: str = "max") -> DataFrame:
@@ -46,19 +58,19 @@ def bearing(res: DataFrame, nodes: DataFrame) -> DataFrame:
     here = nodes.select("node", F.col("x").alias("x0"), F.col("y").alias("y0"))
     there = nodes.select(F.col("node").alias("holder"), F.col("x").alias("x1"), F.col("y").alias("y1"))
     moved = holders(res).join(here, "node").join(there, "holder").withColumns({"dx": F.col("x1") - F.col("x0"), "dy": F.col("y1") - F.col("y0")})
-    angle = F.when((F.col("dx") != 0) | (F.col("dy") != 0), F.degrees(F.atan2("dy", "dx")))
-    return moved.select("node", "keyword", "holder", "dist", "dx", "dy", angle.alias("bearing"))
+    return moved.select("node", "keyword", "holder", "dist", "dx", "dy", direction(F.col("dx"), F.col("dy")).alias("bearing"))
 
 
-def page(ranked: DataFrame, start: int, size: int) -> DataFrame:
-    """Ranks start..start+size-1."""
-    return ranked.filter(F.col("rank").between(start, start + size - 1))
+def page(res: DataFrame, start: int, size: int, by: str = "max") -> DataFrame:
+    """Ranks start..start+size-1 of costs, by partial top-k of as many rows in each task and an offset."""
+    rows = costs(res).orderBy(_key(by), "node").offset(start - 1).limit(size)
+    return rows.withColumn("rank", F.row_number().over(Window.orderBy(_key(by), "node")) + start - 1)  # over one page only
 
 
 def neighbours(ranked: DataFrame) -> DataFrame:
-    """Each rank with the nodes before and after it."""
-    order = Window.orderBy("rank")
-    return ranked.select("rank", "node", F.lag("node").over(order).alias("previous"), F.lead("node").over(order).alias("next"))
+    """Each rank with the nodes before and after it, by joins on the rank."""
+    before, after = (ranked.select((F.col("rank") + k).alias("rank"), F.col("node").alias(name)) for k, name in ((1, "previous"), (-1, "next")))
+    return ranked.select("rank", "node").join(before, "rank", "left").join(after, "rank", "left").select("rank", "node", "previous", "next")
 
 
 def compare(res: DataFrame, ranked: DataFrame, i: int, j: int) -> DataFrame:
@@ -76,4 +88,5 @@ def wide(res: DataFrame) -> DataFrame:
 
 
 def as_json(res: DataFrame) -> DataFrame:
+    """(node, json): the costs of wide as text, for clients that draw them."""
     return wide(res).select("node", F.to_json("costs").alias("json"))

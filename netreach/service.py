@@ -33,21 +33,35 @@ def register_sql(spark: SparkSession, index: PortalIndex, name: str, request: Re
 
 
 def register_reach(spark: SparkSession, index: PortalIndex, name: str = "reach_from") -> None:
-    """A SQL table function over packed fragments: reach_from(fragment, keyword, r), lateral to the view fragments."""
+    """A SQL table function over the fragments, a part at a time: reach_from(keyword, r, TABLE(fragments)
+    PARTITION BY part ORDER BY keyword) gives (part, node, dist, holder). Rows of other keywords may be filtered out before; rows of the empty keyword,
+    the graphs, may not."""
     from pyspark.sql.functions import udtf
     from pyspark.sql.types import Row
 
-    @udtf(returnType="node bigint, dist bigint, holder bigint")
+    @udtf(returnType="part int, node bigint, dist bigint, holder bigint")
     class ReachFrom:
-        def eval(self, row: Row, keyword: str, r: int):
+        def __init__(self):
+            self.graph, self.seeds, self.r = None, None, 0
+
+        def eval(self, keyword: str, r: int, row: Row):
+            self.r = r
+            if row["keyword"] == "":
+                self.graph = row
+            elif row["keyword"] == keyword:
+                self.seeds = row
+
+        def terminate(self):
+            import numpy as np
+
+            from .network import Adjacency
             from .paths import reach
 
-            if keyword in list(row["seed_kw"]):
-                k = list(row["seed_kw"]).index(keyword)
-                a, b = row["seed_offs"][k], row["seed_offs"][k + 1]
-                seeds = list(zip(row["seed_dist"][a:b], row["seed_holder"][a:b], row["seed_node"][a:b]))
-                for u, (d, h) in reach(row["offs"], row["nbr"], row["wt"], seeds, r).items():
-                    yield row["ids"][u], d, h
+            if self.graph is not None and self.seeds is not None:
+                ids, offs, nbr, wt = (np.array(self.graph[c]) for c in ("ids", "offs", "nbr", "wt"))
+                dist, holder, node = (self.seeds[f"seed_{c}"] for c in ("dist", "holder", "node"))
+                for u, (d, h) in reach(Adjacency(offs, nbr, wt), list(zip(dist, holder, np.searchsorted(ids, node).tolist())), self.r).items():
+                    yield int(self.graph["part"]), int(ids[u]), d, h
 
     spark.udtf.register(name, ReachFrom)
-    index.fragments.select(F.struct("*").alias("fragment")).createOrReplaceTempView("fragments")
+    index.fragments.createOrReplaceTempView("fragments")

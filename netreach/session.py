@@ -56,11 +56,19 @@ class Scratch:
 
     def __init__(self, spark: SparkSession):
         self.spark, self.folder = spark, shared_folder(spark, "scratch")
+        self.paths, self.kept = {}, []
 
     def keep(self, df):
         path = f"{self.folder}/{uuid.uuid4().hex}"
         df.write.parquet(path)
-        return self.spark.read.schema(df.schema).parquet(path)
+        made = self.spark.read.schema(df.schema).parquet(path)
+        self.paths[id(made)] = path
+        self.kept.append(made)
+        return made
+
+    def read(self, kept: list):
+        """Tables of the same columns that keep gave, as one scan."""
+        return self.spark.read.schema(kept[0].schema).parquet(*[self.paths[id(k)] for k in kept])
 
     def finish(self, df):
         """df as a checkpoint; the folder goes."""

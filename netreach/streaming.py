@@ -35,15 +35,22 @@ CHUNK = 512  #: requests that go to the fragments together
 
 
 def answer(stream: DataFrame, index: PortalIndex, out: str, checkpoint: str, available_now: bool = True, fallback=None):
-    """Answer every micro-batch with run_many and write to out/batch=N; a batch that runs again writes the same place, so each
+    """Answer every micro-batch with run_many and write to out/answers/batch=N; a batch that runs again writes the same place, so each
     (batch_id, query_id) is there once. The request rows of a batch go to the fragments in chunks.
     A request beyond the index's cap is answered by fallback(keywords, r), which gives (node, keyword, dist, holder) as the
-    unindexed methods do; without a fallback the stream fails with RadiusExceedsIndex."""
+    unindexed methods do; without a fallback the stream fails with RadiusExceedsIndex. Requests without a keyword or with a
+    null or negative radius are written whole to out/rejected/batch=N, with the reason."""
     cap = index.config.max_radius
 
     def work(batch: DataFrame, batch_id: int) -> None:
-        rows = batch.select("query_id", "keywords", "r").filter("r >= 0 and size(keywords) > 0")
-        target, made = f"{out}/batch={batch_id}", False
+        batch = batch.select("query_id", "keywords", "r").persist()
+        words = F.size(F.filter(F.coalesce("keywords", F.array().cast("array<string>")), lambda k: (k != "").eqNullSafe(True)))
+        reason = F.when(F.col("r").isNull() | (F.col("r") < 0), "the radius is 0 or more").when((words == 0) | (words < F.size("keywords")), "a request needs a keyword, and no empty one")
+        rejected = batch.withColumn("reason", reason).filter("reason is not null")
+        if not rejected.isEmpty():
+            rejected.write.mode("overwrite").parquet(f"{out}/rejected/batch={batch_id}")
+        rows = batch.filter(reason.isNull())
+        target, made = f"{out}/answers/batch={batch_id}", False
         chunk: list[query.Request] = []
 
         def put(rows: DataFrame):
@@ -65,6 +72,7 @@ def answer(stream: DataFrame, index: PortalIndex, out: str, checkpoint: str, ava
                 chunk = []
         if chunk or not made:
             flush()
+        batch.unpersist()
 
     writer = stream.writeStream.foreachBatch(work).option("checkpointLocation", checkpoint)
     return (writer.trigger(availableNow=True) if available_now else writer).start()

@@ -1,6 +1,7 @@
 """Worked examples, exactness, invariants and semantics of the index and the queries."""
 
 import random
+import re
 from heapq import heappop, heappush
 
 import pytest
@@ -53,9 +54,9 @@ def test_existential_rule_adds_ties(toy):
 def test_toy_distances(spark, toy):
     net, pmap = toy
     built = index.build(net, pmap, index.IndexConfig(2, 100))
-    got = query.distance(built, net, spark.createDataFrame([(10, 5), (3, 5), (10, 6)], "u bigint, p bigint"))
+    got = query.distance(built, spark.createDataFrame([(10, 5), (3, 5), (10, 6)], "u bigint, p bigint"))
     assert {(r["u"], r["p"]): r["dist"] for r in got.collect()} == {(10, 5): 10, (3, 5): 5, (10, 6): 8}
-    cost = query.spatial_cost(built, net, spark.createDataFrame([(0, 5), (0, 6)], "set_id bigint, node bigint"), spark.createDataFrame([(10,)], "node bigint"))
+    cost = query.spatial_cost(built, spark.createDataFrame([(0, 5), (0, 6)], "set_id bigint, node bigint"), spark.createDataFrame([(10,)], "node bigint"))
     assert [(r["dist"], r["holder"]) for r in cost.collect()] == [(8, 6)]
 
 
@@ -158,8 +159,8 @@ def test_plans(spark):
 
     built = catalog.saved_index(spark, SF)
     assert measure.exchanges(query.run(built, catalog.W8, 8000)) == 0
-    plan = query.run(built, catalog.W8, 8000, prune=True)._jdf.queryExecution().toString()
-    assert "PushedFilters: [In(part" in plan or "part IN" in plan
+    plan = query.run(built, catalog.W8, 8000, prune=True)._jdf.queryExecution().executedPlan().toString()
+    assert re.search(r"PartitionFilters: \[[^]]*part#\d+ IN", plan) and re.search(r"PushedFilters: \[[^]]*(In|EqualTo)\(keyword", plan)
     scan = sources.table(spark, SF, "lineitem").filter("l_quantity > 49").select("l_orderkey")._jdf.queryExecution().executedPlan().toString()
     assert "GreaterThan(l_quantity,49.0)" in scan and "ReadSchema: struct<l_orderkey:bigint,l_quantity:double>" in scan
 
@@ -169,7 +170,11 @@ def test_measures(spark, toy):
     built = index.build(net, pmap, index.IndexConfig(2, 100))
     assert measure.entry_ratio(built) == pytest.approx((25 + 10) / 2 / 15) and measure.entry_ratio(built, False) == pytest.approx(25 / 2 / 15)
     assert measure.shortcut_ratio(built) == pytest.approx(8 / 2 / 15)
-    assert measure.index_bytes(built)["shortcut_rows"] == 8
+    assert measure.total_size(built) == {"entries": 35, "shortcuts": 8}
+    with pytest.raises(ValueError):
+        measure.index_bytes(built)
+    saved = index.PortalIndex.load(spark, built.save(shared_folder(spark, "measured")))
+    assert set(measure.index_bytes(saved)) == {"pmap", "portals", "entry", "shortcut", "fragments"} and min(measure.index_bytes(saved).values()) > 0
     assert measure.modelled_speedup([1, 1, 1, 1], 2) == 2
     one = spark.createDataFrame([(1,), (2,)], "x int")
     assert measure.accuracy(one, one) == {"precision": 1.0, "recall": 1.0}
@@ -186,6 +191,100 @@ def test_variance_key_orders_like_variance(spark):
         results.rank(res, "median")
 
 
+def test_bearing_twins(spark):
+    from netreach import functions
+
+    moves = spark.createDataFrame([(1.0, 0.0), (0.0, 2.0), (-3.0, 1.5), (0.0, 0.0), (None, 1.0)], "dx double, dy double")
+    for r in moves.select(functions.bearing(F.col("dx"), F.col("dy")).alias("a"), functions.bearing_arrow("dx", "dy").alias("b")).collect():
+        assert r["a"] == (r["b"] if r["b"] is None else pytest.approx(r["b"]))
+
+
+def test_late_rows_are_dropped_behind_the_watermark(spark):
+    from netreach import streaming
+
+    where = shared_folder(spark, "late")
+    schema = "query_id bigint, ts timestamp, r bigint"
+    out = shared_folder(spark, "late-out")
+
+    def run(rows):
+        spark.createDataFrame(rows, "query_id bigint, ts string, r bigint").select("query_id", F.col("ts").cast("timestamp"), "r").write.mode("append").parquet(where)
+        stream = streaming.windowed(spark.readStream.schema(schema).parquet(where), "1 hour", late="1 hour")
+        stream.writeStream.format("parquet").outputMode("append").option("path", f"{out}/data").option("checkpointLocation", f"{out}/state").trigger(availableNow=True).start().awaitTermination()
+
+    run([(1, "2024-01-01 00:10:00", 1), (2, "2024-01-01 05:00:00", 1)])
+    run([(3, "2024-01-01 00:20:00", 1), (4, "2024-01-01 04:30:00", 1)])  # 3 lies before the watermark of 04:00, 4 behind it
+    run([(5, "2024-01-01 09:00:00", 1)])
+    run([(6, "2024-01-01 12:00:00", 1)])
+    got = {str(r["start"]): r["n"] for r in spark.read.parquet(f"{out}/data").collect()}
+    assert got["2024-01-01 00:00:00"] == 1 and got["2024-01-01 04:00:00"] == 1 and got["2024-01-01 05:00:00"] == 1
+
+
+def test_ranks_over_many_ranges(spark):
+    rng = random.Random(4)
+    rows = [(n, f"k{j}", rng.randrange(40), 0) for n in range(400) for j in range(2)]
+    res = spark.createDataFrame(rows, "node bigint, keyword string, dist bigint, holder bigint").repartition(7)
+    ranked = results.rank(res).collect()
+    assert sorted(r["rank"] for r in ranked) == list(range(1, 401))
+    order = sorted(ranked, key=lambda r: (r["max_cost"], r["node"]))
+    assert [r["rank"] for r in order] == list(range(1, 401))
+    assert results.rank(res.limit(0)).count() == 0
+    assert [(r["rank"], r["node"]) for r in sorted(results.page(res, 11, 5).collect(), key=lambda r: r["rank"])] == [(r["rank"], r["node"]) for r in order[10:15]]
+    steps = {r["rank"]: (r["previous"], r["next"]) for r in results.neighbours(results.rank(res)).collect()}
+    assert steps[1] == (None, order[1]["node"]) and steps[400] == (order[398]["node"], None) and steps[7] == (order[5]["node"], order[7]["node"])
+
+
+def test_queries_are_spread_and_read_what_they_need(spark):
+    net = network.tile(derive.street(spark, SF), 8)
+    pmap = partition.blocks(net, 8, 1)
+    tags = derive.vocab_draws(spark, 1200, 400, 40)
+    built = index.build(net, pmap, index.IndexConfig(8, 8000), keywords.invert(tags, pmap))
+    ix = index.PortalIndex.load(spark, built.save(shared_folder(spark, "spread")))
+    assert spark.sparkContext.defaultParallelism == 4
+    words = [f"v{j}" for j in range(400)]
+    one, all_words = query.run(ix, words[:1], 6000), query.run_many(ix, [query.Request(0, (w,), 6000) for w in words])
+    a = measure.work(one)
+    assert a["tasks"] >= 4 and a["shuffle_bytes"] == 0
+    assert 4 * measure.scanned(one)["rows"] < measure.scanned(all_words)["rows"]
+    near = tags.filter("keyword = 'v0'").join(pmap, "node").select("part").distinct().count()
+    local = spark.createDataFrame([("here", 3), ("here", 5)], "keyword string, node bigint")
+    built = index.build(net, pmap, index.IndexConfig(8, 8000), keywords.invert(local, pmap))
+    ix = index.PortalIndex.load(spark, built.save(shared_folder(spark, "pruned")))
+    assert near == 8 and len(query.live_parts(ix, ["here"], 500)) < 3
+    whole, pruned = query.run(ix, ["here"], 500), query.run(ix, ["here"], 500, prune=True)
+    assert sorted(whole.collect()) == sorted(pruned.collect())
+    assert measure.scanned(whole)["files"] == 8 and measure.scanned(pruned)["files"] < 3
+    assert {r["part"] for r in query.part_seconds(ix, [query.Request(0, ("here",), 500)]).collect()} == set(range(8))
+    inv = keywords.invert(tags, pmap)
+    full = index.build(net, pmap, index.IndexConfig(8, 8000), inv)
+    assert sorted(query.seedless(full, inv, words[:2], 6000).collect()) == sorted(query.run(full, words[:2], 6000).collect())
+
+
+def test_rows_of_a_part_in_two_tasks_are_refused(spark, toy):
+    from dataclasses import replace
+
+    net, pmap = toy
+    built = index.build(net, pmap, index.IndexConfig(2, 10), keywords.invert(spark.createDataFrame(TAGS, "keyword string, node bigint"), pmap))
+    torn = replace(built, fragments=built.fragments.filter("keyword <> ''").unionAll(built.fragments.filter("keyword = ''")))
+    with pytest.raises(Exception, match="not in one task"):
+        query.run(torn, ["a"], 4).collect()
+
+
+def test_tiles_are_joined_along_a_column(spark):
+    net = derive.grid(spark, 5)
+    three = network.tile(net, 3)
+    assert three.nodes.count() == 75 and three.edges.count() == 3 * 40 + 2 * 5
+    assert three.nodes.agg(F.max("x")).first()[0] == 14 and three.nodes.select("node").distinct().count() == 75
+
+
+def test_large_graphs_are_refused_on_the_driver(spark, monkeypatch):
+    net = derive.grid(spark, 20)
+    with pytest.raises(MemoryError):
+        net.csr(limit=100)
+    monkeypatch.setattr(partition, "DRIVER_MOST", 10)
+    with pytest.raises(MemoryError):
+        partition.multilevel(net, 2)
+
+
 def test_bearing_is_null_without_coordinates(spark, toy):
     net, _ = toy
     res = spark.createDataFrame([(1, "a", 4, 6)], "node bigint, keyword string, dist bigint, holder bigint")
@@ -217,7 +316,7 @@ def test_files_and_sources(spark, tmp_path, toy):
     service.register_sql(spark, again, "answers", query.Request(0, ("a",), 4))
     assert spark.sql("select count(distinct node) from answers").first()[0] == 4
     service.register_reach(spark, again)
-    got = spark.sql("select r.node from fragments f, lateral reach_from(f.fragment, 'a', cast(4 as bigint)) r")
+    got = spark.sql("select node, part from reach_from('a', cast(4 as bigint), table(select * from fragments where keyword in ('', 'a')) partition by part order by keyword)")
     assert {r["node"] for r in got.collect()} == {1, 6, 10, 14}
     keywords.save(inv, str(tmp_path / "inv"))
     assert keywords.postings(spark.read.parquet(str(tmp_path / "inv")), ["b"]).count() == 2
@@ -264,7 +363,7 @@ def test_streamed_requests_beyond_the_cap(spark):
     far = lambda words, r: baselines.by_frontier(net, derive.vocab(net), words, r)
     for name, ix, fallback in (("whole", whole, None), ("small", small, far)):
         streaming.answer(stream, ix, f"{out}/{name}", f"{out}/state-{name}", fallback=fallback).awaitTermination()
-        answers.append({tuple(x) for x in spark.read.parquet(f"{out}/{name}").select("query_id", "part", "node", "keyword", "dist", "holder").collect()})
+        answers.append({tuple(x) for x in spark.read.parquet(f"{out}/{name}/answers").select("query_id", "part", "node", "keyword", "dist", "holder").collect()})
     assert answers[0] == answers[1] and max(x[4] for x in answers[0]) > 1500
     with pytest.raises(Exception, match="1500"):
         streaming.answer(stream, small, f"{out}/none", f"{out}/state-none").awaitTermination()
@@ -279,7 +378,11 @@ def test_streams(spark):
     assert streaming.replay_complete(streaming.windowed(stream, "1 day")).agg(F.sum("n")).first()[0] == 1000
     out = shared_folder(spark, "answers")
     streaming.answer(stream, saved_index(spark, SF, tags="vocab"), f"{out}/data", f"{out}/state").awaitTermination()
-    assert spark.read.parquet(f"{out}/data").select("query_id").distinct().count() > 0
+    assert spark.read.parquet(f"{out}/data/answers").select("query_id").distinct().count() > 0
+    odd = stream.filter("query_id < 6").withColumns({"r": F.expr("case query_id when 1 then null when 2 then -5L else 3000L end"), "keywords": F.expr("case query_id when 3 then array() when 4 then array('v1', '') when 5 then null else keywords end")})
+    streaming.answer(odd, saved_index(spark, SF, tags="vocab"), f"{out}/odd", f"{out}/odd-state").awaitTermination()
+    assert {r["query_id"] for r in spark.read.parquet(f"{out}/odd/rejected").collect()} == {1, 2, 3, 4, 5}
+    assert {r["query_id"] for r in spark.read.parquet(f"{out}/odd/answers").collect()} <= {0}
 
 
 def test_cursor(spark):
