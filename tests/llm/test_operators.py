@@ -242,19 +242,33 @@ def slow_links(rows, threshold=0.98):
     return sorted((r[0], links[id(r)], min(groups[top(id(r))])) for r in rows)
 
 
-@pytest.mark.parametrize("leaf", [4000, 40])
-def test_near_vectors_equal_brute_force(spark, leaf):
+@pytest.mark.parametrize("leaf, limit", [(4000, 8192), (40, 8192), (20, 60), (40, 120)])
+def test_near_vectors_equal_brute_force(spark, leaf, limit):
     rng = np.random.default_rng(1)
     base = rng.standard_normal((60, 16))
     vectors = [*base, *(b + rng.standard_normal(16) * s for b in base for s in (0.02, 0.1, 0.15)), *([base[0]] * 30), *(base[1] * 3 + rng.standard_normal((80, 16)) * 0.01)]
     rows = [(i, [float(np.float32(x)) for x in v], i % 2) for i, v in enumerate(vectors)]
     rows += [(900, None, 1), (901, [0.0] * 16, 1), (902, [float("nan")] + [1.0] * 15, 1), (903, [1.0] * 16, None), (904, [None] + [1.0] * 15, 0)]
     df = spark.createDataFrame(rows, "vec_id bigint, embedding array<float>, label int").withColumn("kept", F.lit("old"))
-    got = sorted((r["vec_id"], r["n_links"], r["component_id"]) for r in embeddings.near_vectors(df, leaf=leaf).collect())
+    got = sorted((r["vec_id"], r["n_links"], r["component_id"]) for r in embeddings.near_vectors(df, leaf=leaf, limit=limit).collect())
     assert got == slow_links(rows)
     assert embeddings.near_vectors(df.limit(0)).count() == 0
 
 
+def test_vectors_of_every_length_are_indexed(spark):
+    rows = [(0, [1.0, 1.0], 0), (1, [1.0, 1.01], 0), (2, [1.0, 1.0], 0), (3, [1.0, 0.0, 0.0], 0), (4, [0.0, 1.0, 0.0], 0), (5, [0.0, 0.99, 0.01], 0), (6, [1.0, 1.0], 1), (None, [2.0, 2.0], 1), (8, [5.0, 1.0], 1), (8, [5.0, 1.0], 1)]
+    got = embeddings.near_vectors(spark.createDataFrame(rows, "vec_id bigint, embedding array<double>, label int")).collect()
+    assert sorted((-1 if r["vec_id"] is None else r["vec_id"], r["n_links"], r["component_id"], r["kept"]) for r in got) == [(-1, 1, 6, False), (0, 2, 0, True), (1, 2, 0, False), (2, 2, 0, False), (3, 0, 3, True), (4, 1, 4, True), (5, 1, 4, False), (6, 1, 6, True), (8, 1, 8, True), (8, 1, 8, True)]
+
+
+def test_a_crowd_that_no_split_parts(spark):
+    rng = np.random.default_rng(2)
+    vectors = [*(np.ones(16) + rng.standard_normal((150, 16)) * 0.001), *rng.standard_normal((60, 16))]
+    rows = [(i, [float(x) for x in v], 0) for i, v in enumerate(vectors)]
+    got = embeddings.near_vectors(spark.createDataFrame(rows, "vec_id bigint, embedding array<double>, label int"), leaf=16, limit=50).collect()
+    assert sorted((r["vec_id"], r["n_links"], r["component_id"]) for r in got) == slow_links(rows)
+
+
 def test_recall_on_the_table(spark):
     df = common.table(spark, SF, "embeddings")
     rows = [(r["vec_id"], r["embedding"], r["label"]) for r in df.collect()]
