@@ -19,43 +19,60 @@ NUMBERS = "two three four five six seven eight nine ten eleven twelve thirteen f
 EDGE = ".,;:!?\"'()[]{}<>*`-+$€£#"
 
 
-def templates(df: DataFrame, text: Column, prefix: str) -> DataFrame:
-    """df plus {prefix}_both, array<struct<w, t, ht, hf>>: the text's words without edge marks, what stands for them in a
-    template, i.e. <num>, <name> (a capital inside a sentence), <unit> or the word in lower case, and two hashes: of this,
-    and of what stands there if names are not told but stay words in lower case, which no capitals can change.
+def templates(df: DataFrame, text: Column, prefix: str, words: bool = True) -> DataFrame:
+    """df plus {prefix}_t and {prefix}_f, hashes of what stands for each word of the text, less its edge marks, in a template.
+    In the first this is <num>, <name> (a capital inside a sentence), <unit> or the word in lower case; in the second names are
+    not told but stay words in lower case, which no capitals can change. words: also {prefix}_both, array<struct<w, t>>, the
+    words and the kind of slot that each fills, null for none.
 
     Lambdas see one word and its neighbour only, never a whole array, so the work is linear in the text; each step is a
     column of its own, which Catalyst computes once.
     """
-    raw, bare, both = (F.col(f"{prefix}_{x}") for x in ("raw", "bare", "both"))
-    ends = lambda w: F.when(w.endswith(".") | w.endswith("!") | w.endswith("?"), F.lit(True)).otherwise(w.endswith('."') | w.endswith('!"') | w.endswith('?"') | w.endswith(".)"))
+    raw, bare, kinds = (F.col(f"{prefix}_{x}") for x in ("raw", "bare", "kinds"))
+    number, unit = (F.xxhash64(F.lit(x)) for x in ("<num>", "<unit>"))
+
+    def ends(w, b):  # most words have no edge mark, and so no end of a sentence
+        stop = F.rtrim(w, F.lit("\"')"))
+        return (w != b) & (stop.endswith(".") | stop.endswith("!") | stop.endswith("?"))
 
     def kind(z):
         lower, word = z["l"], z["w"]
-        number = ((lower >= "0") & (lower < ":") & lower.rlike("^[0-9][0-9.,:/%-]*$")) | lower.isin(NUMBERS.split())
+        digits = (lower >= "0") & (lower < ":") & lower.rlike("^[0-9][0-9.,:/%-]*$")
+        special = F.when(lower.isin(UNITS.split()), F.lit("<unit>")).otherwise(F.lit("<num>"))
         name = (word != lower) & ~z["first"] & word.rlike(r"^\p{Lu}.")
-        folded = F.when(number, F.lit("<num>")).when(lower.isin(UNITS.split()), F.lit("<unit>")).otherwise(lower)
-        return F.struct(word.alias("w"), name.alias("name"), folded.alias("f"))
-
-    def hashed(z):
-        t = F.when(z["name"] & (z["f"] != "<num>"), F.lit("<name>")).otherwise(z["f"])
-        return F.struct(z["w"].alias("w"), t.alias("t"), F.xxhash64(t).alias("ht"), F.xxhash64(z["f"]).alias("hf"))
+        folded = F.when(digits, F.lit("<num>")).when(lower.isin(f"{NUMBERS} {UNITS}".split()), special).otherwise(lower)
+        own = [word.alias("w")] if words else []
+        return F.struct(name.alias("name"), F.xxhash64(folded).alias("f"), *own)
 
+    is_name = lambda k: k["name"] & (k["f"] != number)
     df = df.withColumn(f"{prefix}_raw", F.split(F.replace(text, F.lit("\n"), F.lit(" . ")), r"\s+"))
     df = df.withColumn(f"{prefix}_bare", F.transform(raw, lambda w: F.trim(w, F.lit(EDGE))))
-    before = F.slice(F.concat(F.array(F.lit(True)), F.transform(raw, ends)), 1, F.size(raw))
+    before = F.slice(F.concat(F.array(F.lit(True)), F.zip_with(raw, bare, ends)), 1, F.size(raw))
     zipped = F.arrays_zip(bare.alias("w"), F.transform(bare, F.lower).alias("l"), before.alias("first"))
     df = df.withColumn(f"{prefix}_kinds", F.transform(F.filter(zipped, lambda z: z["w"] != ""), kind))
-    df = df.withColumn(f"{prefix}_both", F.transform(f"{prefix}_kinds", hashed))
+    df = df.withColumn(f"{prefix}_t", F.transform(kinds, lambda k: F.when(is_name(k), F.xxhash64(F.lit("<name>"))).otherwise(k["f"])))
+    df = df.withColumn(f"{prefix}_f", F.transform(kinds, lambda k: k["f"]))
+    if words:
+        slot = lambda k: F.when(is_name(k), "<name>").when(k["f"] == number, "<num>").when(k["f"] == unit, "<unit>")
+        df = df.withColumn(f"{prefix}_both", F.transform(kinds, lambda k: F.struct(k["w"].alias("w"), slot(k).alias("t"))))
     return df.drop(f"{prefix}_raw", f"{prefix}_bare", f"{prefix}_kinds")
 
 
-def windows(both: Column, width: int = WINDOW) -> Column:
-    """array<struct<h, g>>: hashes of each window of `width` words, of the whole where there are fewer: h of the templates,
-    g of the words in lower case with numbers and units alone replaced."""
-    shifted = [F.slice(both, k + 1, F.greatest(F.size(both) - F.lit(k), F.lit(0))).alias(f"x{k}") for k in range(width)]
-    hashed = F.transform(F.arrays_zip(*shifted), lambda z: F.struct(*[F.xxhash64(*[z[f"x{k}"][x] for k in range(width)]).alias(y) for x, y in (("ht", "h"), ("hf", "g"))]))
-    return F.slice(hashed, 1, F.greatest(F.size(both) - F.lit(width - 1), F.least(F.size(both), F.lit(1))))
+def _runs(hashes: Column, width: int) -> Column:
+    """Hashes of each `width` neighbours, by halves."""
+    if width == 1:
+        return hashes
+    near, far = (width + 1) // 2, width // 2
+    return F.zip_with(_runs(hashes, near), F.slice(_runs(hashes, far), near + 1, F.greatest(F.size(hashes) - F.lit(near), F.lit(0))), lambda x, y: F.xxhash64(x, y))
+
+
+def windows(df: DataFrame, prefix: str, width: int = WINDOW) -> DataFrame:
+    """df plus {prefix}_windows, array<struct<h, g>>: hashes of each window of `width` words, of the whole where there are
+    fewer: h of the templates, g of the words in lower case with numbers and units alone replaced."""
+    t, f = F.col(f"{prefix}_t"), F.col(f"{prefix}_f")
+    count = F.greatest(F.size(f) - F.lit(width - 1), F.least(F.size(f), F.lit(1)))
+    whole = lambda a: F.when(F.size(f) < width, F.array(F.xxhash64(a))).otherwise(_runs(a, width))
+    return df.withColumn(f"{prefix}_windows", F.slice(F.arrays_zip(whole(t).alias("h"), whole(f).alias("g")), 1, count))
 
 
 def _either(window: Column) -> Column:
@@ -66,7 +83,7 @@ def _either(window: Column) -> Column:
 def row_matches(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text", width: int = WINDOW, share: float = SHARE) -> DataFrame:
     """(id, row, item, m struct): what matches says, for each text; row is xxhash64 of the text."""
     items = templates(benchmark.select(quoted(item_col).alias("item"), quoted(item_text).alias("text")).filter("item is not null and text is not null").dropDuplicates(), F.col("text"), "b").drop("text")
-    items = items.withColumn("b_windows", windows(F.col("b_both"), width)).filter(F.size("b_windows") > 0)
+    items = windows(items, "b", width).filter(F.size("b_windows") > 0)
     items = checkpointed(items.withColumn("item_windows", F.size("b_windows")).withColumn("version", F.xxhash64("b_both")))
     wanted = checkpointed(items.select("item", "version", "item_windows", F.posexplode("b_windows").alias("b_at", "c")).select("item", "version", "item_windows", "b_at", _either(F.col("c"))))
     small = wanted.count() <= BROADCAST_WINDOWS
@@ -74,7 +91,7 @@ def row_matches(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", t
     key = ["id", "row", "item", "version", "item_windows"]
 
     source = docs.select(quoted(id_col).alias("id"), quoted(text_col).alias("text")).filter("text is not null").withColumn("row", F.xxhash64("text"))
-    told = templates(source, F.col("text"), "d").withColumn("d_windows", windows(F.col("d_both"), width))
+    told = windows(templates(source, F.col("text"), "d", words=False), "d", width)
     hits = told.select("id", "row", F.posexplode_outer("d_windows").alias("d_at", "c")).select("id", "row", "d_at", _either(F.col("c"))).join(side(wanted.select("h").distinct()), "h", "left_semi")
     # (an outer explode: for the inner one Catalyst would compute the windows once more, to filter by their number)
     hits = hits.join(side(wanted), "h").select(*key, "b_at", (F.col("d_at") - F.col("b_at")).alias("shift"))
@@ -94,8 +111,7 @@ def row_matches(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", t
     pair = joined.select(*key, "shift", "matched_windows", "b_both", "d_both", places.alias("b"))
     pair = pair.select(*key, "shift", "matched_windows", F.get("b_both", F.col("b")).alias("x"), F.get("d_both", (F.col("b") + F.col("shift")).cast("int")).alias("y"))
     # a name that the document's capitals do not tell was met as a word, so it holds the item's own value
-    alike = (F.col("x.t") == F.col("y.t")) | (F.lower("x.w") == F.lower("y.w"))
-    slot = F.when(F.col("x.t").isin("<num>", "<unit>", "<name>") & alike, F.col("x.t"))
+    slot = F.when((F.col("x.t") == F.col("y.t")) | (F.lower("x.w") == F.lower("y.w")), F.col("x.t"))
     pair = pair.select(*key, "shift", "matched_windows", F.concat(slot, F.lower("x.w")).alias("theirs"), F.concat(slot, F.lower("y.w")).alias("ours")).distinct()
     counted = pair.groupBy(*key, "shift", "matched_windows").agg(F.count("theirs").alias("slots"), F.count_distinct("theirs").alias("left"), F.count_if(F.col("theirs") == F.col("ours")).alias("same_slots"))
     fine = counted.filter("slots = left").withColumn("verbatim", F.col("slots") == F.col("same_slots"))
