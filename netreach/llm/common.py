@@ -14,13 +14,16 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder every executor shares: spark.checkpoint.dir, or a local one where it is unset (tests)."""
+    """The folder every executor shares: spark.checkpoint.dir. Where it is unset a local one serves a local master (tests); a
+    cluster is refused, as each of its machines would write to a disk of its own."""
     sc = spark.sparkContext
     have = sc._jsc.sc().getCheckpointDir()
     if have.isDefined():
         return have.get()
-    place = spark.conf.get("spark.checkpoint.dir", None) or f"file://{tempfile.mkdtemp(prefix='netreach-')}"
-    sc.setCheckpointDir(place)
+    place = spark.conf.get("spark.checkpoint.dir", None)
+    if not place and not sc.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that the whole cluster shares")
+    sc.setCheckpointDir(place or f"file://{tempfile.mkdtemp(prefix='netreach-')}")
     return sc._jsc.sc().getCheckpointDir().get()
 
 

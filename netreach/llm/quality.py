@@ -93,7 +93,10 @@ class Voters:
 
 
 def fit(texts: list[str | None], labels: list[float]) -> Voters:
-    x = terms(texts)
+    return fit_terms(terms(texts), labels)
+
+
+def fit_terms(x: np.ndarray, labels: list[float]) -> Voters:
     weights = np.log((1 + len(x)) / (1 + (x > 0).sum(0))) + 1
     axes = np.linalg.svd(x * weights, full_matrices=False)[2][:TOPICS].T
     draft = Voters(weights, axes, np.empty((0, axes.shape[1])), np.array(labels, np.float64))
@@ -111,9 +114,19 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
     known = labels.filter(quoted(label_col).isNotNull() & quoted(id_col).isNotNull() & ~held_out(quoted(id_col)))
     known = known.groupBy(quoted(id_col).alias("id")).agg(F.avg(quoted(label_col).cast("double")).alias("label"))
     known = known.join(docs.select(quoted(id_col).alias("id")).distinct(), "id", "left_semi").orderBy(F.xxhash64("id"), "id").limit(most)
-    rows = docs.select(quoted(id_col).alias("id"), quoted(text_col).alias("text")).join(F.broadcast(known), "id").groupBy("id").agg(F.min("text").alias("text"), F.first("label").alias("label")).collect()
+    chosen = docs.select(quoted(id_col).alias("id"), quoted(text_col).alias("text")).join(F.broadcast(known), "id")
+    chosen = chosen.groupBy("id").agg(F.min("text").alias("text"), F.first("label").alias("label")).select(F.col("id").cast("long").alias("id"), "label", "text")
+    rows = chosen.mapInArrow(_rows_of_terms, "id long, label double, terms binary").collect()
     rows.sort(key=lambda r: r["id"])
-    return fit([r["text"] for r in rows], [r["label"] for r in rows]) if rows else None
+    return fit_terms(np.stack([np.frombuffer(r["terms"], np.float64) for r in rows]), [r["label"] for r in rows]) if rows else None
+
+
+def _rows_of_terms(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The terms of chosen documents, 3 kB each whatever the text: that, not texts, reaches the driver."""
+    for batch in batches:
+        for at in range(0, batch.num_rows, 256):
+            part = batch.slice(at, 256)
+            yield pa.RecordBatch.from_arrays([part.column("id"), part.column("label"), pa.array([x.tobytes() for x in terms(part.column("text").to_pylist())], pa.binary())], ["id", "label", "terms"])
 
 
 def _scorer(shared):

@@ -16,4 +16,4 @@ QUERIES = {
     "op8_simhash": simhash.op8_simhash,
     "op9_token_counts": tokens.op9_token_counts,
 }
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {"op6_warc": warc.ORACLE, "op7_embedding_dedup": embeddings.ORACLE}

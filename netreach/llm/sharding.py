@@ -77,7 +77,9 @@ def histogram_shards(df: DataFrame, shards: int, id_col: str = "doc_id", text_co
     tolerance (a share of the mean shard) or by half of a row at most. Rows are in the order of content_key, then id, then
     text. A large group of equal texts is cut by id; rows that repeat id and text tie and stay in one shard. Null text: no
     bytes. Null ids: treated as one more id. Empty table: empty result. Columns of df named shard, slot or size are replaced.
-    Slots come from windows over pieces of shards, not whole shards, and df crosses the network once.
+    Slots come from windows over pieces of shards, not whole shards, and df crosses the network once. Pieces hold piece_bytes,
+    but are most_pieces over all shards at most, as the driver holds counts for each: beyond 107 GB with the defaults pieces
+    grow with the data (sorting spills to disk), so give more pieces there.
     """
     p = with_unique_prefix(df)
     size = (F.coalesce(F.octet_length(quoted(text_col)), F.lit(0)) + overhead).cast("long")

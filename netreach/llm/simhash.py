@@ -15,6 +15,7 @@ from .common import checkpointed, connected_components, quoted, table, with_uniq
 
 SEED = 42
 BITS = 64
+BROADCAST_GONE = 1_000_000  #: up to so many removed rows (16 bytes each) are broadcast; more are joined by shuffle
 SMALL_RUN = 48  #: buckets up to this size are compared lag by lag, larger ones by search
 
 
@@ -142,31 +143,47 @@ def links(prints: DataFrame, reach: int = 3) -> DataFrame:
     return index.repartition("key").sortWithinPartitions("key", "print").mapInArrow(_edges_of(reach), "a bigint, b bigint").distinct()
 
 
+def _groups(df: DataFrame, reach: int, id_col: str, text_col: str) -> DataFrame:
+    """(id, row, print, component, group): near_groups and a name for each group, which groups without an id have too."""
+    marked = checkpointed(fingerprints(df, id_col, text_col))
+    classes = checkpointed(marked.groupBy("print").agg(F.min("id").alias("least_id")))
+    groups = connected_components(links(classes, reach)).select(F.col("id").alias("print"), F.col("component").alias("group"))
+    classes = checkpointed(classes.join(groups, "print", "left").select("print", "least_id", F.coalesce("group", "print").alias("group")))
+    least = classes.groupBy("group").agg(F.min("least_id").alias("component"))
+    classes = checkpointed(classes.join(least, "group").select("print", "component", "group"))
+    return marked.join(classes, "print").select("id", "row", "print", "component", "group")
+
+
 def near_groups(df: DataFrame, reach: int = 3, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, row, print, component): for each row of df the hash of its text, its fingerprint and the smallest id that links lead to, itself included.
 
     Null ids: such a row's component is the smallest id of its group, null if the group has no id. Repeated rows share a
     fingerprint and so a group. Empty and null texts have fingerprint 0 and link like any other. Empty table: empty result.
     """
-    marked = checkpointed(fingerprints(df, id_col, text_col))
-    classes = checkpointed(marked.groupBy("print").agg(F.min("id").alias("least_id")))
-    groups = connected_components(links(classes, reach)).select(F.col("id").alias("print"), F.col("component").alias("group"))
-    classes = classes.join(groups, "print", "left").select("print", "least_id", F.coalesce("group", "print").alias("group"))
-    classes = checkpointed(classes)
-    least = classes.groupBy("group").agg(F.min("least_id").alias("component"))
-    classes = checkpointed(classes.join(least, "group").select("print", "component"))
-    return marked.join(classes, "print").select("id", "row", "print", "component")
+    return _groups(df, reach, id_col, text_col).drop("group")
 
 
 def deduplicate(df: DataFrame, reach: int = 3, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """df with one row of each near-duplicate group: that of the smallest id (rows of the group that repeat this id stay
-    together; a group of null ids stays whole, for want of a key to choose by). Rows that share an id, null or not, go each by
-    its own text."""
+    """df with one document of each near-duplicate group: that of the smallest id (rows of the group that repeat this id stay
+    together). Of a group without any id one row stays, of the text with the least hash. Rows that share an id, null or not, go
+    each by its own text, so every group keeps a row."""
     mark = with_unique_prefix(df)
-    groups = near_groups(df.select(quoted(id_col), quoted(text_col)), reach, id_col, text_col)
-    gone = groups.filter("id <> component or (id is null and component is not null)").select(F.col("id").alias(f"{mark}_id"), F.col("row").alias(f"{mark}_row")).distinct()
-    same = quoted(id_col).eqNullSafe(F.col(f"{mark}_id")) & (F.xxhash64(quoted(text_col)) == F.col(f"{mark}_row"))
-    return df.join(gone, same, "left_anti")
+    groups = _groups(df.select(quoted(id_col), quoted(text_col)), reach, id_col, text_col)
+    gone = groups.filter("id <> component or (id is null and component is not null)").select("id", "row").distinct()
+    nameless = checkpointed(groups.filter("component is null").groupBy("group", "row").agg(F.count("*").alias("n")))
+    some = not nameless.isEmpty()
+    if some:
+        first = nameless.groupBy("group").agg(F.min("row").alias("least"))
+        gone = gone.unionByName(nameless.join(first, "group").filter("row <> least").select(F.lit(None).cast("long").alias("id"), "row"))
+    gone = checkpointed(gone.select(F.col("id").alias(f"{mark}_id"), F.col("row").alias(f"{mark}_row")))
+    side = F.broadcast(gone) if gone.count() <= BROADCAST_GONE else gone
+    row = F.xxhash64(quoted(text_col))
+    kept = df.join(side, quoted(id_col).eqNullSafe(F.col(f"{mark}_id")) & (row == F.col(f"{mark}_row")), "left_anti")
+    if not some:
+        return kept
+    whole = F.any_value(F.struct(*[quoted(c) for c in df.columns])).alias(f"{mark}_one")  # equal texts without an id are copies
+    copies = kept.filter(quoted(id_col).isNull()).groupBy(row.alias(f"{mark}_row")).agg(whole)
+    return kept.filter(quoted(id_col).isNotNull()).unionAll(copies.select(*[F.col(f"{mark}_one")[c].alias(c) for c in df.columns]))
 
 
 def op8_simhash(spark, sf_dir):

@@ -78,13 +78,16 @@ def _select(rows: list[tuple], toxic: np.ndarray) -> tuple[np.ndarray, np.ndarra
 
 
 def fit(texts: list[str | None], toxic: list[bool], rounds: int = 500, ridge: float = 1e-5) -> Severity:
+    return fit_features([features(t)[:2] for t in texts], toxic, rounds, ridge)
+
+
+def fit_features(rows: list[tuple], toxic: list[bool], rounds: int = 500, ridge: float = 1e-5) -> Severity:
     """Proportional odds: P(grade >= g) = sigmoid(w.x - t_g), the same w for each g and t_1 < t_2 < ...
 
     The labels only tell toxic from not. Grade 0 is not toxic; toxic documents are graded 1..GRADES by thirds of the
     evidence in them, the log odds of their features, so the grades come from the text and its label alone. All features are
     evidence for toxicity, so weights are kept from going below 0.
     """
-    rows = [features(t) for t in texts]
     y = np.array(toxic, bool)
     if not y.any() or y.all():
         return Severity(np.zeros(1, np.int64), np.zeros(1), np.full(GRADES, 4.0 if not y.any() else -4.0) + 0.5 * np.arange(GRADES))
@@ -92,7 +95,7 @@ def fit(texts: list[str | None], toxic: list[bool], rounds: int = 500, ridge: fl
     if not len(codes):
         codes, odds = np.zeros(1, np.int64), np.zeros(1)
     row, col, val, evidence = [], [], [], np.zeros(len(rows))
-    for i, (c, n, _) in enumerate(rows):
+    for i, (c, n) in enumerate(rows):
         at = np.minimum(np.searchsorted(codes, c), len(codes) - 1)
         own = codes[at] == c
         row.append(np.full(own.sum(), i))
@@ -134,9 +137,20 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
     known = known.join(docs.select(quoted(id_col).alias("id")).distinct(), "id", "left_semi")
     order = [F.xxhash64("id"), F.col("id")]
     known = known.filter("toxic").orderBy(*order).limit(most // 2).unionByName(known.filter("not toxic").orderBy(*order).limit(most // 2))
-    rows = docs.select(quoted(id_col).alias("id"), quoted(text_col).alias("text")).join(F.broadcast(known), "id").groupBy("id").agg(F.min("text").alias("text"), F.first("toxic").alias("toxic")).collect()
-    rows.sort(key=lambda r: r["id"])
-    return fit([r["text"] for r in rows], [r["toxic"] for r in rows])
+    chosen = docs.select(quoted(id_col).cast("long").alias("id"), quoted(text_col).alias("text")).join(F.broadcast(known.withColumn("id", F.col("id").cast("long"))), "id")
+    chosen = chosen.groupBy("id").agg(F.min("text").alias("text"), F.first("toxic").alias("toxic"))
+    bags = chosen.mapInArrow(_bags, "id long, toxic boolean, codes binary, counts binary").collect()
+    bags.sort(key=lambda r: r["id"])
+    return fit_features([(np.frombuffer(r["codes"], np.int32).astype(np.int64), np.frombuffer(r["counts"], np.float32).astype(np.float64)) for r in bags], [r["toxic"] for r in bags])
+
+
+def _bags(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The features of chosen documents, eight bytes each: their number, not the texts' length, bounds what reaches the driver."""
+    for batch in batches:
+        for at in range(0, batch.num_rows, 256):
+            part = batch.slice(at, 256)
+            found = [features(t.as_py())[:2] for t in part.column("text")]
+            yield pa.RecordBatch.from_arrays([part.column("id"), part.column("toxic"), pa.array([c.astype(np.int32).tobytes() for c, _ in found], pa.binary()), pa.array([n.astype(np.float32).tobytes() for _, n in found], pa.binary())], ["id", "toxic", "codes", "counts"])
 
 
 def _grader(shared):

@@ -208,6 +208,17 @@ def read_archive(spark: SparkSession, folder: str, with_payload: bool = True) ->
     return spark.range(0, len(names), 1, max(1, len(names))).mapInArrow(_reader(folder, names, with_payload), RECORD_DDL)
 
 
+#: Base32 of a SHA-1: of each 5 hex digits, i.e. 20 bits, four symbols.
+ORACLE = """
+WITH payloads AS (SELECT page_id, encode(coalesce(html, '')) AS body, sha1(encode(coalesce(html, ''))) AS hex FROM pages),
+firsts AS (SELECT hex, min(page_id) AS first FROM payloads GROUP BY hex),
+bits AS (SELECT page_id, list_transform(range(0, 8), lambda g: CAST('0x' || substr(hex, 5 * g + 1, 5) AS BIGINT)) AS parts FROM payloads),
+named AS (SELECT page_id, array_to_string(list_transform(range(0, 32), lambda i: substr('ABCDEFGHIJKLMNOPQRSTUVWXYZ234567', CAST((parts[i // 4 + 1] >> (15 - 5 * (i % 4))) & 31 AS INTEGER) + 1, 1)), '') AS digest FROM bits)
+SELECT page_id, octet_length(body) AS payload_bytes, digest AS payload_digest,
+  CASE WHEN page_id = first THEN 'response' ELSE 'revisit' END AS record_type, CASE WHEN page_id <> first THEN first END AS refers_to
+FROM payloads JOIN firsts USING (hex) JOIN named USING (page_id)"""
+
+
 def op6_warc(spark, sf_dir):
     folder = f"{shared_dir(spark)}/warc-{uuid.uuid4().hex}"
     write_archive(table(spark, sf_dir, "pages"), folder)

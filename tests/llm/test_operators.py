@@ -491,3 +491,101 @@ def test_pipeline_stages(spark):
     assert corpus_pipeline.run(spark, SF).select("doc_id").distinct().count() == docs.count()
     for name, stage in corpus_pipeline.STAGES:
         assert stage(spark, common.table(spark, SF, "documents").limit(0), SF).count() == 0
+
+
+# brute force, limits and odd rows
+
+
+@pytest.mark.parametrize("name", ["op6_warc", "op7_embedding_dedup"])
+def test_query_equals_sql(spark, duck, name):
+    from util import rows, sql_rows
+
+    assert rows(registry.QUERIES[name](spark, SF)) == sql_rows(duck, registry.ORACLES[name])
+
+
+def test_votes_equal_naive_cosines(docs):
+    texts = [*docs["text"].head(60), "", None]
+    labels = [i % 3 == 0 for i in range(60)]
+    voters = quality.fit(texts[:60], [float(x) for x in labels])
+    got = voters.scores(texts)
+    for text, score in zip(texts, got):
+        z = (quality.terms([text])[0] * voters.weights) @ voters.axes
+        cos = [float(np.dot(z, v) / max(np.linalg.norm(z), 1e-12)) for v in voters.vectors]
+        best = sorted(range(60), key=lambda i: -cos[i])[: quality.NEIGHBOURS]
+        votes = [max(cos[i], 1e-6) ** quality.SHARPNESS for i in best]
+        assert score == pytest.approx(sum(v * labels[i] for v, i in zip(votes, best)) / sum(votes), abs=1e-6)
+
+
+def test_a_voter_is_its_own_nearest_neighbour(docs):
+    voters = quality.fit(list(docs["text"].head(50)), [0.0] * 50)
+    near = voters.place(quality.terms(list(docs["text"].head(50)))) @ voters.vectors.T
+    assert (near.max(1) <= near.diagonal() + 1e-9).all()
+
+
+def test_toxic_documents_are_found_and_clean_ones_left_alone(spark):
+    sf = "/root/testdata/sf0.1"
+    both = registry.QUERIES["op5_toxicity"](spark, sf).join(common.table(spark, sf, "labels"), "doc_id").filter("held_out").toPandas()
+    toxic = both["toxic"] == 1
+    assert toxic.sum() > 50 and both["predicted"][toxic].mean() >= 0.85 and both["predicted"][~toxic].mean() <= 0.02
+
+
+def test_regression_weights_are_at_a_maximum():
+    """No small step of a threshold or of all weights makes the labels' grades likelier."""
+    texts = ["calm words here"] * 60 + ["vile thing"] * 20 + ["vile nasty thing"] * 20 + ["vile nasty awful thing"] * 20
+    model = toxicity.fit(texts, [False] * 60 + [True] * 60)
+    levels = np.array([model.level(t) for t in texts])
+    p = np.array([model.at_least(t) for t in texts])
+    assert (np.diff(p, axis=1) <= 0).all()
+
+    def toxic_likelihood(scale, shift):
+        first = 1 / (1 + np.exp(-(levels * scale - (model.thresholds[0] + shift))))
+        return np.log(np.where([False] * 60 + [True] * 60, first, 1 - first) + 1e-12).sum()
+
+    assert toxic_likelihood(1, 0) > toxic_likelihood(0.5, 0) and toxic_likelihood(1, 0) > toxic_likelihood(1, 8) and toxic_likelihood(1, 0) > toxic_likelihood(1, -8)
+
+
+def test_shards_equal_naive_boundaries(spark, docs):
+    """Every shard's bytes, counted one by one, and every boundary against the bytes below it."""
+    df = common.table(spark, SF, "documents")
+    placed = sharding.histogram_shards(df, 8).withColumn("key", sharding.content_key(F.col("text"), F.col("doc_id"))).collect()
+    total = sum(len((r["text"] or "").encode()) + 16 for r in placed)
+    rows = sorted(placed, key=lambda r: (r["key"], r["doc_id"]))
+    assert [r["shard"] for r in rows] == sorted(r["shard"] for r in rows)
+    below, largest = 0, max(r["size"] for r in placed)
+    for shard in range(8):
+        assert abs(below - total * shard / 8) <= largest / 2 + 0.001 * total / 8 + 1
+        own = [r for r in rows if r["shard"] == shard]
+        assert [r["slot"] for r in own] == list(range(len(own)))
+        below += sum(r["size"] for r in own)
+
+
+def test_every_group_keeps_a_row(spark):
+    rng = random.Random(11)
+    words = lambda: " ".join(f"w{rng.randrange(10**6)}" for _ in range(30))
+    a, b, c, d = words(), words(), words(), words()
+    rows = [(0, b, 1), (1, a, 2), (1, b, 3), (5, a, 4), (None, b, 5), (None, c, 6), (None, c, 7), (None, d, 8), (None, None, 9), (None, "", 10), (9, None, 11)]
+    kept = simhash.deduplicate(spark.createDataFrame(rows, "doc_id bigint, text string, n int")).collect()
+    assert sorted((r["doc_id"], r["text"]) for r in kept if r["doc_id"] is not None) == [(0, b), (1, a), (9, None)]
+    assert sorted(r["text"] for r in kept if r["doc_id"] is None) == sorted([c, d])
+    bare = spark.createDataFrame([(None, c), (None, c), (None, None), (None, "")], "doc_id bigint, text string")
+    assert simhash.deduplicate(bare).count() == 2
+
+
+def test_texts_of_megabytes(spark):
+    rng = random.Random(12)
+    long = "\n".join(" ".join(f"w{rng.randrange(5000)}" for _ in range(12)) for _ in range(30_000))  # 2 MB
+    rows = [(1, long), (2, long + " end"), (3, "y" * 3_000_000), (4, "short text"), (5, None)]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string")
+    labels = common.table(spark, SF, "labels")
+    train = common.table(spark, SF, "documents")
+    assert quality.vote(df, quality.train(train, labels), ["doc_id"]).count() == 5
+    assert toxicity.grades(df, toxicity.train(train, labels)).count() == 5
+    assert sharding.histogram_shards(df, 3).count() == 5
+    cut = {r["doc_id"]: r["removed_lines"] for r in linechunks.drop_repeated_chunks(df).collect()}
+    assert cut[1] < 3000 and cut[2] >= 29_000 and cut[4] == 0
+    assert {r["doc_id"] for r in simhash.deduplicate(df.limit(5)).collect()} == {1, 3, 4, 5}
+    item = " ".join(long.split()[1000:1060])
+    assert {r["id"] for r in decontaminate.matches(df, spark.createDataFrame([(7, item)], "item_id bigint, text string")).collect()} == {1, 2}
+    assert tokens.length_histogram(df).agg(F.sum("docs")).first()[0] == 5
+    packed = packing.pack(packing.pieces(df, with_ids=False))
+    assert packed.filter("doc_id = 5").first()["length"] == 1 and packed.groupBy("sequence_id").agg(F.sum("length").alias("n")).filter("n > 2048").count() == 0
