@@ -16,6 +16,7 @@ from .common import checkpointed, connected_components, quoted, table, with_uniq
 SEED = 42
 BITS = 64
 BROADCAST_GONE = 1_000_000  #: up to so many removed rows (16 bytes each) are broadcast; more are joined by shuffle
+BUCKET = 4096  #: buckets of more distinct fingerprints are split by further bits
 SMALL_RUN = 48  #: buckets up to this size are compared lag by lag, larger ones by search
 
 
@@ -70,17 +71,22 @@ def _search(prints: np.ndarray, reach: int) -> tuple[np.ndarray, np.ndarray]:
     return np.array(ends[0], np.uint64), np.array(ends[1], np.uint64)
 
 
-def _bucket_edges(keys: np.ndarray, prints: np.ndarray, reach: int) -> tuple[np.ndarray, np.ndarray]:
-    """Edges within runs of equal keys. Of the variants that a pair shares, one answers for it: the wildcard at its differing
-    bit, or at bit 0 when the segments are equal."""
+def _bucket_edges(keys: np.ndarray, prints: np.ndarray, reach: int, most: int | None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Edges within runs of equal keys, and the keys of runs longer than most, which are not searched. With most, keys are
+    signatures: of the variants that a pair shares, one answers for it: the wildcard at its differing bit, or at bit 0 when the
+    segments are equal. Without, keys are of any kind and every pair is compared."""
     new = np.flatnonzero(np.r_[True, keys[1:] != keys[:-1]])
     length = np.diff(np.r_[new, len(keys)])
     found = [(np.empty(0, np.uint64), np.empty(0, np.uint64))]
-    for at, n in zip(new[length > SMALL_RUN], length[length > SMALL_RUN]):
+    crowded = np.zeros(len(new), bool) if most is None else length > most
+    for at, n in zip(new[(length > SMALL_RUN) & ~crowded], length[(length > SMALL_RUN) & ~crowded]):
         run, variant = prints[at : at + n], int(keys[at]) >> 32
-        bit = (run >> np.uint64(variant)) & np.uint64(1)
-        if variant % 32 == 0 or bit.min() != bit.max():
-            found.append(_search(run, reach))
+        if most is not None and variant % 32:
+            bit = (run >> np.uint64(variant)) & np.uint64(1)
+            if bit.min() == bit.max():
+                continue
+        found.append(_search(run, reach))
+    hot = keys[new[crowded]]
     small = np.repeat(length <= SMALL_RUN, length) & np.repeat(length > 1, length)
     keys, prints = keys[small], prints[small]
     for lag in range(1, SMALL_RUN):
@@ -89,21 +95,29 @@ def _bucket_edges(keys: np.ndarray, prints: np.ndarray, reach: int) -> tuple[np.
             break
         a, b = prints[same], prints[same + lag]
         differ = a ^ b
-        variant = (keys[same] >> 32).astype(np.uint64)
-        segment = (differ >> (variant & np.uint64(32))) & np.uint64(0xFFFFFFFF)
-        own = (segment == np.uint64(1) << (variant & np.uint64(31))) | ((segment == 0) & (variant & np.uint64(31) == 0))
-        ok = own & (np.bitwise_count(differ) <= reach)
+        ok = np.bitwise_count(differ) <= reach
+        if most is not None:
+            variant = (keys[same] >> 32).astype(np.uint64)
+            segment = (differ >> (variant & np.uint64(32))) & np.uint64(0xFFFFFFFF)
+            ok &= (segment == np.uint64(1) << (variant & np.uint64(31))) | ((segment == 0) & (variant & np.uint64(31) == 0))
         found.append((a[ok], b[ok]))
-    return np.concatenate([x for x, _ in found]), np.concatenate([y for _, y in found])
+    return np.concatenate([x for x, _ in found]), np.concatenate([y for _, y in found]), hot
+
 
+def _edges_of(reach: int, most: int | None):
+    """Rows (a, b, null) for edges and (null, null, key) for buckets of more than most, of which no more is held than tells so."""
 
-def _edges_of(reach: int):
     def edges(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[tuple[np.ndarray, np.ndarray]] = []
 
-        def out(keys, prints):
-            a, b = _bucket_edges(keys, prints, reach)
-            return pa.RecordBatch.from_arrays([pa.array(a.view(np.int64)), pa.array(b.view(np.int64))], ["a", "b"])
+        def joined():
+            return np.concatenate([k for k, _ in held]), np.concatenate([p for _, p in held])
+
+        def out():
+            a, b, hot = _bucket_edges(*joined(), reach, most)
+            none = pa.nulls(len(hot), pa.int64())
+            ends = [pa.concat_arrays([pa.array(x.view(np.int64)), none]) for x in (a, b)]
+            return pa.RecordBatch.from_arrays([*ends, pa.concat_arrays([pa.nulls(len(a), pa.int64()), pa.array(hot, pa.int64())])], ["a", "b", "hot"])
 
         for batch in batches:
             if not batch.num_rows:
@@ -112,11 +126,14 @@ def _edges_of(reach: int):
             cut = int(np.searchsorted(keys, keys[-1]))
             if cut or (held and held[-1][0][-1] != keys[0]):
                 held.append((keys[:cut], prints[:cut]))
-                yield out(np.concatenate([k for k, _ in held]), np.concatenate([p for _, p in held]))
+                yield out()
                 held = []
             held.append((keys[cut:], prints[cut:]))
+            if most is not None and sum(len(k) for k, _ in held) > most:  # the run that is still open
+                keys, prints = joined()
+                held = [(keys[: most + 1], prints[: most + 1])]
         if held:
-            yield out(np.concatenate([k for k, _ in held]), np.concatenate([p for _, p in held]))
+            yield out()
 
     return edges
 
@@ -131,16 +148,34 @@ def variants(prints: DataFrame) -> DataFrame:
     )
 
 
-def links(prints: DataFrame, reach: int = 3) -> DataFrame:
+def _searched(index: DataFrame, reach: int, most: int | None) -> DataFrame:
+    """What _edges_of finds in the buckets of index(key, print), each of them whole in one task."""
+    return index.repartition("key").sortWithinPartitions("key", "print").mapInArrow(_edges_of(reach, most), "a bigint, b bigint, hot bigint")
+
+
+def links(prints: DataFrame, reach: int = 3, most: int = BUCKET) -> DataFrame:
     """Edges(a, b) between distinct fingerprints that span every group linked by reach or fewer differing bits.
 
     Each bucket of equal signatures is searched on its distinct fingerprints only, and gives as many edges as it has members
-    (small ones: their verified pairs), never all pairs of a large group.
+    (small ones: their verified pairs), never all pairs of a large group. Buckets of more than most are split over the cluster
+    by the other half: its four bytes differ in three bits at most, so two fingerprints that link share one of them.
     """
     if not 0 <= reach <= 3:
         raise ValueError("two halves with one wildcard find up to three differing bits")
     index = variants(prints.select("print").distinct())
-    return index.repartition("key").sortWithinPartitions("key", "print").mapInArrow(_edges_of(reach), "a bigint, b bigint").distinct()
+    found = checkpointed(_searched(index, reach, most))
+    edges = found.filter("hot is null").select("a", "b")
+    hot = found.filter("hot is not null").select(F.col("hot").alias("key")).distinct()
+    if hot.isEmpty():
+        return edges.distinct()
+    crowd = checkpointed(index.join(hot, "key", "left_semi").withColumn("v", F.expr("cast(shiftright(key, 32) as int)")))
+    # where the wildcard's bit is the same throughout, the bucket of the wildcard at bit 0 has all pairs too
+    bit = F.expr("shiftrightunsigned(print, v) & 1")
+    mixed = crowd.groupBy("key", "v").agg(F.min(bit).alias("least"), F.max(bit).alias("most")).filter("v % 32 = 0 or least < most").select("key")
+    other = crowd.join(mixed, "key", "left_semi").select("key", "print", F.expr("shiftrightunsigned(print, 32 - (v & 32))").alias("other"), F.explode(F.sequence(F.lit(0), F.lit(3))).alias("s"))
+    # a collision of hashes only adds comparisons
+    finer = other.select(F.xxhash64("key", "s", F.expr("shiftrightunsigned(other, 8 * s) & 255")).alias("key"), "print")
+    return edges.unionByName(_searched(finer, reach, None).select("a", "b")).distinct()
 
 
 def _groups(df: DataFrame, reach: int, id_col: str, text_col: str) -> DataFrame:

@@ -113,6 +113,29 @@ def test_near_groups_equal_brute_force(spark):
     assert len({(a, b) for a, b in zip(want, mine)}) == len(set(want)) == len(set(mine))
 
 
+@pytest.mark.parametrize("rows", [7, 10000])
+def test_crowded_buckets_are_split(spark, rows):
+    """Many fingerprints that share a half, in either half, with batches shorter than a bucket too."""
+    rng = random.Random(6)
+    signed = lambda p: p - (1 << 64) if p >> 63 else p
+    prints = {h | rng.getrandbits(32) << at for h, at in ((rng.getrandbits(32), 32), (rng.getrandbits(32) << 32, 0)) for _ in range(120)}
+    prints |= {p ^ sum(1 << i for i in rng.sample(range(64), k)) for p in sorted(prints)[::3] for k in (1, 2, 3, 4)}
+    prints = sorted(prints)
+    df = spark.createDataFrame([(signed(p),) for p in prints], "print bigint")
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", rows)
+    try:
+        edges = [(r["a"], r["b"]) for r in simhash.links(df, most=60).collect()]
+        found = {r["id"]: r["component"] for r in common.connected_components(spark.createDataFrame(edges, "a bigint, b bigint")).collect()}
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+    assert all(((a ^ b) & (1 << 64) - 1).bit_count() <= 3 for a, b in edges)
+    want = slow_components(prints, list(range(len(prints))))
+    mine = [found.get(signed(p), signed(p)) for p in prints]
+    assert len(set(zip(want, mine))) == len(set(want)) == len(set(mine))
+    index = simhash.variants(df).groupBy("key").count()
+    assert index.filter("count > 60").count() > 2
+
+
 def test_simhash_of_odd_rows(spark, odd, clashing):
     rows = simhash.near_groups(odd).collect()
     prints = [r["print"] & (1 << 64) - 1 for r in rows]
