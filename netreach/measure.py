@@ -73,6 +73,7 @@ def work(df: DataFrame) -> dict[str, int]:
 def scanned(df: DataFrame) -> dict[str, int]:
     """Run df and count what its first scan opened and decoded: files, rows. Rows in pages and files that the pushed filters
     exclude are not decoded. (Bytes read are not told apart here: Parquet's vectored reads escape Spark's byte counter.)"""
+    df = df.select("*")  # planned anew: a plan that has run lists its files no more, and counts none
     df.collect()
     found = {m._1(): m._2().value() for m in _each(df._jdf.queryExecution().executedPlan().collectLeaves().head().metrics().iterator())}
     return {"files": found["numFiles"], "rows": found["numOutputRows"]}
