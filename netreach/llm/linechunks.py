@@ -12,6 +12,7 @@ DIVISOR = 2  #: one line in so many is a hit, on average
 MOST_LINES = 64  #: a chunk ends here at the latest
 LEAST_LINES = 2  #: shorter chunks are not multi-line ...
 LEAST_WORDS = 50  #: ... and stay unless they have so many words
+BROADCAST_FIRSTS = 1_000_000  #: up to so many first occurrences, three numbers each, are broadcast; more are joined by shuffle
 
 
 def _heavy(text: Column) -> Column:
@@ -60,9 +61,10 @@ def _weighty(chunk: Column) -> Column:
 
 
 def repeated_chunks(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(id, row, at, n): the occurrences to remove, i.e. all but the first (smallest id, null ids last, then position, then
-    row, which is xxhash64 of the text) of each chunk that occurs again somewhere. Equality is that of SHA-256 over the whole
-    chunk, so chunks are made once and their bytes are not shuffled."""
+    """(id, row, at, n, first): the occurrences to remove, i.e. all but the first (smallest id, null ids last, then position, then
+    row, which is xxhash64 of the text) of each chunk that occurs again somewhere. first is the text of that occurrence, for a
+    comparison byte by byte. Classes go by SHA-256 over the whole chunk, so chunks are made once and only those bytes are
+    shuffled that belong to repeats."""
     # 19 digits of position below the id in a decimal, which a hash aggregate can take the minimum of
     rank = F.coalesce(quoted(id_col).cast("decimal(20,0)"), F.lit("9223372036854775808").cast("decimal(20,0)"))
     cut = with_chunks(df.select(quoted(id_col).alias("id"), F.xxhash64(quoted(text_col)).alias("row"), rank.alias("rank"), quoted(text_col).alias("text")), F.col("text"), "chunks", "w")
@@ -75,8 +77,20 @@ def repeated_chunks(df: DataFrame, id_col: str = "doc_id", text_col: str = "text
     first = candidates.groupBy("key").agg(F.count("*").alias("times"), F.min("place").alias("first")).filter("times > 1").drop("times")
     first = checkpointed(first.withColumn("c", F.monotonically_increasing_id()))
     met = checkpointed(candidates.join(first, "key").select("id", "row", "at", "n", "place", "first", "c"))
-    ties = met.filter("place = first").groupBy("c").agg(F.min("row").alias("least"), F.max("row").alias("most")).filter("least < most").drop("most")
-    return met.join(ties, "c", "left").filter("place > first or row > least").select("id", "row", "at", "n")
+    lead = met.filter("place = first").groupBy("c").agg(F.min(F.struct("row", "id", "at", "n")).alias("lead"))
+    lead = checkpointed(lead.select("c", "lead.*"))
+    later = met.join(lead.select("c", F.col("row").alias("least")), "c").filter("place > first or row > least").select("id", "row", "at", "n", "c")
+    return later.join(_bodies(df, lead, id_col, text_col), "c").drop("c")
+
+
+def _bodies(df: DataFrame, spans: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """(c, first): the lines that each of spans(c, id, row, at, n) names, read from df's texts. Only texts with a span are split."""
+    wanted = spans.groupBy(F.col("id").alias("w_id"), F.col("row").alias("w_row")).agg(F.collect_list(F.struct("c", "at", "n")).alias("spans"))
+    side = F.broadcast(wanted) if spans.count() <= BROADCAST_FIRSTS else wanted
+    same = (F.xxhash64(quoted(text_col)) == F.col("w_row")) & quoted(id_col).eqNullSafe(F.col("w_id"))
+    lines = df.select(quoted(id_col), quoted(text_col)).join(side, same).select("spans", F.split(quoted(text_col), "\n", -1).alias("lines"))
+    body = F.transform("spans", lambda z: F.struct(z["c"].alias("c"), F.array_join(F.slice("lines", z["at"] + 1, z["n"]), "\n").alias("first")))
+    return lines.select(F.explode_outer(body).alias("z")).select("z.*").filter("c is not null").dropDuplicates(["c"])
 
 
 def with_runs(df: DataFrame, text: Column, name: str, prefix: str) -> DataFrame:
@@ -146,22 +160,24 @@ def repeated_runs(df: DataFrame, id_col: str = "doc_id", text_col: str = "text")
 def drop_repeated_chunks(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """df with the text cut to what is not a repeat of a chunk or long run elsewhere, plus removed_lines int.
 
-    A chunk is a content-defined run of lines; its first occurrence in the corpus stays, and within one document a repeat
-    goes too. So do repeated runs of lines that have LEAST_WORDS words together, wherever their chunks are cut; blank lines
+    A chunk is a content-defined run of lines; its first occurrence in the corpus stays, and a repeat goes once its bytes have
+    been compared with that occurrence's, within one document too. So do repeated runs of lines that have LEAST_WORDS words together, wherever their chunks are cut; blank lines
     between a run's lines go with it. Rows stay, with an empty text if all their lines go. Null texts stay null. Rows that repeat id and text
     are one occurrence and stay alike. Rows that share an id, null or not, but not the text are cut each by its own text, in the
     order of their hashes. Rows with a null id come last. Empty tables give empty results. A column removed_lines in df is replaced.
     """
     p = with_unique_prefix(df)
     given = df.select(quoted(id_col), quoted(text_col))
-    gone = repeated_chunks(given, id_col, text_col).unionByName(repeated_runs(given, id_col, text_col))
-    gone = gone.groupBy("id", "row").agg(F.collect_set(F.struct("at", "n")).alias(f"{p}_gone")).withColumnsRenamed({"id": f"{p}_id", "row": f"{p}_row"})
+    gone = repeated_chunks(given, id_col, text_col).unionByName(repeated_runs(given, id_col, text_col), allowMissingColumns=True)
+    gone = gone.groupBy("id", "row").agg(F.collect_set(F.struct("at", "n", "first")).alias(f"{p}_gone")).withColumnsRenamed({"id": f"{p}_id", "row": f"{p}_row"})
     body = without(df, *({"removed_lines"} - {id_col.lower(), text_col.lower()}))
     same = quoted(id_col).eqNullSafe(F.col(f"{p}_id")) & (F.xxhash64(quoted(text_col)) == F.col(f"{p}_row"))
     joined = body.join(gone, same, "left")
     removed, given, stay = (F.col(f"{p}_{x}") for x in ("gone", "given", "stay"))
     joined = joined.withColumn(f"{p}_given", F.when(removed.isNotNull(), F.split(quoted(text_col), "\n", -1)))
-    cut = F.flatten(F.transform(removed, lambda c: F.sequence(c["at"], c["at"] + c["n"] - 1)))
+    # a chunk goes only if its bytes are those of its first occurrence; runs, without one, were told equal by SHA-256 of their lines
+    equal = F.filter(removed, lambda c: c["first"].isNull() | (F.array_join(F.slice(given, c["at"] + 1, c["n"]), "\n") == c["first"]))
+    cut = F.flatten(F.transform(equal, lambda c: F.sequence(c["at"], c["at"] + c["n"] - 1)))
     joined = joined.withColumn(f"{p}_stay", F.array_except(F.sequence(F.lit(0), F.size(given) - 1), cut))
     text = F.when(removed.isNull(), quoted(text_col)).otherwise(F.array_join(F.transform(stay, lambda i: F.get(given, i)), "\n"))
     lines = F.when(removed.isNull(), 0).otherwise(F.size(given) - F.size(stay))
