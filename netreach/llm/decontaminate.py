@@ -100,7 +100,9 @@ def row_matches(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", t
     bands = lines.withColumn("band", F.explode(F.expr(f"array(2 * cast(floor(shift / {2 * DRIFT}) as bigint), 2 * cast(floor((shift + {DRIFT}) / {2 * DRIFT}) as bigint) + 1)")))
     runs = bands.groupBy(*key, "band").agg(F.array_distinct(F.flatten(F.collect_list("found"))).alias("all"), F.max(F.struct(F.size("found").alias("n"), (-F.col("shift")).alias("back"), F.col("found").alias("found"))).alias("main"))
     runs = runs.filter(F.size("all") >= share * F.col("item_windows"))
-    runs = checkpointed(runs.select(*key, F.size("all").alias("matched_windows"), (-F.col("main.back")).alias("shift"), F.col("main.found").alias("found")).dropDuplicates([*key, "shift"]))
+    # both bands of a diagonal may be held, of which the fuller one counts
+    runs = runs.groupBy(*key, (-F.col("main.back")).alias("shift")).agg(F.max(F.struct(F.size("all").alias("matched_windows"), F.col("main.found").alias("found"))).alias("r"))
+    runs = checkpointed(runs.select(*key, "shift", "r.matched_windows", "r.found"))
 
     # slots: only documents that hold an item's windows are read again
     few = checkpointed(runs.select("row").distinct())
