@@ -233,6 +233,15 @@ def test_rows_that_share_an_id_are_cut_each_by_its_own_lines(spark):
     assert sum(shared in t for t in got) == 1 and {t[-1] for t in got} == {"x", "y"}
 
 
+def test_a_chunk_of_other_bytes_stays(spark, monkeypatch):
+    lines = [f"{i} some words" for i in range(8)]
+    df = spark.createDataFrame([(1, "\n".join(lines)), (2, "\n".join(lines))], "doc_id bigint, text string")
+    assert {r["doc_id"]: r["text"] for r in linechunks.drop_repeated_chunks(df).collect()}[2] != "\n".join(lines)
+    found = linechunks.repeated_chunks
+    monkeypatch.setattr(linechunks, "repeated_chunks", lambda *a: found(*a).withColumn("first", F.concat("first", F.lit("x"))))
+    assert all(r["text"] == "\n".join(lines) and r["removed_lines"] == 0 for r in linechunks.drop_repeated_chunks(df).collect())
+
+
 def test_line_dedup_of_odd_rows(spark, clashing):
     out = linechunks.drop_repeated_chunks(clashing)
     assert out.count() == len(ODD) and set(out.columns) == set(clashing.columns)
@@ -460,6 +469,91 @@ def test_reparameterised_questions(spark):
     assert {(r["id"], r["verbatim"]) for r in got.collect()} == {(1, True), (2, False)}
 
 
+def slow_words(text):
+    """(word, template, lower-case template, slot) of each word."""
+    raw = re.split(r"\s+", text.replace("\n", " . "), flags=re.ASCII)
+    units, numbers = decontaminate.UNITS.split(), decontaminate.NUMBERS.split()
+    out, first = [], True
+    for w in raw:
+        b = w.strip(decontaminate.EDGE)
+        low = b.lower()
+        f = "<num>" if re.fullmatch(r"[0-9][0-9.,:/%-]*", low) or (low in numbers and low not in units) else "<unit>" if low in units else low
+        name = b != low and not first and len(b) > 1 and b[0].isupper() and f != "<num>"
+        first = w != b and w.rstrip("\"')").endswith((".", "!", "?"))
+        if b:
+            out.append((b, "<name>" if name else f, f, "<name>" if name else f if f in ("<num>", "<unit>") else None))
+    return out
+
+
+def slow_windows(words, width):
+    spans = [words[k : k + width] for k in range(len(words) - width + 1)] if len(words) >= width else [words] if words else []
+    return [{tuple(w[1] for w in s), tuple(w[2] for w in s)} for s in spans]
+
+
+def slow_match(doc, item, width=decontaminate.WINDOW, share=decontaminate.SHARE, drift=decontaminate.DRIFT):
+    """The best of an item's matches in one text, by comparing all windows of one with all of the other."""
+    ours, theirs = slow_words(doc), slow_words(item)
+    held, wanted = slow_windows(ours, width), slow_windows(theirs, width)
+    diagonals, bands, fine = {}, {}, []
+    for d, x in enumerate(held):
+        for b, y in enumerate(wanted):
+            if x & y:
+                diagonals.setdefault(d - b, set()).add(b)
+    for s in diagonals:
+        for band in (2 * (s // (2 * drift)), 2 * ((s + drift) // (2 * drift)) + 1):
+            bands.setdefault(band, []).append(s)
+    for shifts in bands.values():
+        n = len(set().union(*(diagonals[s] for s in shifts)))
+        main = max(shifts, key=lambda s: (len(diagonals[s]), -s))
+        if n < share * len(wanted):
+            continue
+        pairs = set()
+        for at in {k for b in diagonals[main] for k in range(b, b + width)}:
+            if at < len(theirs) and 0 <= at + main < len(ours):
+                x, y = theirs[at], ours[at + main]
+                if x[3] and (x[3] == y[3] or x[0].lower() == y[0].lower()):
+                    pairs.add((x[3] + x[0].lower(), x[3] + y[0].lower()))
+        if len(pairs) == len({p[0] for p in pairs}):
+            same = sum(p[0] == p[1] for p in pairs)
+            fine.append((n, len(wanted), same, len(pairs), same == len(pairs)))
+    return max(fine, default=None)
+
+
+def test_decontamination_equals_brute_force(spark):
+    rng = random.Random(11)
+    pool = "the a train boat Anna Berlin Omar Paris leaves from at noon with 3 4 12 seven apples kg miles hours. How many are left? It costs euros, and (every) day she walks to town".split()
+    say = lambda n: " ".join(rng.choice(pool) for _ in range(n))
+    items = [(k, say(rng.choice([2, 4, 5, 9, 14, 25]))) for k in range(24)] + [(0, say(9)), (30, ""), (31, None), (None, say(8))]
+    swap = {"3": "5", "4": "5", "12": "40", "Anna": "Ruth", "Berlin": "Oslo", "Omar": "Ruth"}
+
+    def copied(text):
+        words = text.split()
+        how = rng.randrange(7)
+        if how == 1:
+            words = [swap.get(w, w) for w in words]
+        elif how == 2:
+            words = [w.upper() for w in words]
+        elif how == 3:
+            words = [w.lower() for w in words]
+        elif how == 4:
+            words.insert(rng.randrange(len(words)), "really")
+        elif how == 5:
+            words = [rng.choice(pool) if rng.random() < 0.1 else w for w in words]
+        elif how == 6:
+            words = words[: max(1, 2 * len(words) // 3)]
+        return "\n".join((say(rng.randrange(12)), " ".join(words), say(rng.randrange(12))))
+
+    texts = [copied(rng.choice([t for _, t in items if t])) for _ in range(150)] + [say(200) for _ in range(10)] + ["", None]
+    docs, bench = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string"), spark.createDataFrame(items, "item_id bigint, text string")
+    got = {(r["id"], r["item"]): tuple(r)[2:] for r in decontaminate.matches(docs, bench).collect()}
+    want = {}
+    for d, text in enumerate(texts):
+        for k, item in items:
+            if text is not None and item and k is not None and (m := slow_match(text, item)):
+                want[d, k] = max(m, want.get((d, k), m))
+    assert len(want) > 60 and got == want
+
+
 def test_rows_that_share_an_id_go_by_their_own_text(spark):
     rng = random.Random(8)
     words = lambda: " ".join(rng.choice("abcdefgh") + str(rng.randrange(999)) + "x" for _ in range(40))
