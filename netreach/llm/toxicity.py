@@ -12,7 +12,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import quoted, table
+from .common import checkpointed, quoted, table
 from .quality import held_out
 
 TRAIN = 12288  #: labelled documents that the regression is fitted on, at most; toxic ones fill up to half of them
@@ -63,10 +63,11 @@ class Severity:
 
 def _select(rows: list[tuple], toxic: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """The features that tell toxic documents from others best, with their smoothed log odds."""
-    codes = np.concatenate([r[0] for r in rows])
-    owner = np.repeat(toxic, [len(r[0]) for r in rows])
-    some, at = np.unique(codes, return_inverse=True)
-    hot, cold = np.bincount(at, owner, len(some)), np.bincount(at, ~owner, len(some))
+    hot, cold = np.zeros(SPACE), np.zeros(SPACE)
+    for (codes, _), bad in zip(rows, toxic):  # a row has each code once
+        (hot if bad else cold)[codes] += 1
+    some = np.flatnonzero(hot + cold)
+    hot, cold = hot[some], cold[some]
     odds = np.log((hot + 0.1) / (toxic.sum() + 0.2)) - np.log((cold + 0.1) / ((~toxic).sum() + 0.2))
     # signed root of the likelihood ratio against one rate for both
     rate = (hot + cold) / len(rows)
@@ -100,8 +101,8 @@ def fit_features(rows: list[tuple], toxic: list[bool], rounds: int = 500, ridge:
         own = codes[at] == c
         row.append(np.full(own.sum(), i))
         col.append(at[own])
-        val.append(np.log1p(n[own]))
-        evidence[i] = np.log1p(n[own]) @ odds[at[own]]
+        val.append(np.log1p(n[own].astype(np.float64)))
+        evidence[i] = val[-1] @ odds[at[own]]
     row, col, val = np.concatenate(row), np.concatenate(col), np.concatenate(val)
     grade = np.zeros(len(rows), int)
     grade[y] = 1 + np.searchsorted(np.quantile(evidence[y], np.arange(1, GRADES) / GRADES), evidence[y], side="left")
@@ -139,9 +140,10 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
     known = known.filter("toxic").orderBy(*order).limit(most // 2).unionByName(known.filter("not toxic").orderBy(*order).limit(most // 2))
     chosen = docs.select(quoted(id_col).cast("long").alias("id"), quoted(text_col).alias("text")).join(F.broadcast(known.withColumn("id", F.col("id").cast("long"))), "id")
     chosen = chosen.groupBy("id").agg(F.min("text").alias("text"), F.first("toxic").alias("toxic"))
-    bags = chosen.mapInArrow(_bags, "id long, toxic boolean, codes binary, counts binary").collect()
-    bags.sort(key=lambda r: r["id"])
-    return fit_features([(np.frombuffer(r["codes"], np.int32).astype(np.int64), np.frombuffer(r["counts"], np.float32).astype(np.float64)) for r in bags], [r["toxic"] for r in bags])
+    bags = checkpointed(chosen.mapInArrow(_bags, "id long, toxic boolean, codes binary, counts binary"))
+    # the driver's JVM holds a partition at a time, its Python eight bytes a feature
+    found = sorted(((r["id"], r["toxic"], r["codes"], r["counts"]) for r in bags.toLocalIterator()), key=lambda r: r[0])
+    return fit_features([(np.frombuffer(codes, np.int32), np.frombuffer(counts, np.float32)) for _, _, codes, counts in found], [toxic for _, toxic, _, _ in found])
 
 
 def _bags(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
