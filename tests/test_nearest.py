@@ -48,3 +48,18 @@ def test_proximity_takes_vectors_with_gaps(spark):
     net = derive.proximity(spark, where)
     assert net.nodes.count() == 8 and net.edges.filter("a = 6 or b = 6").count() == 0
     assert net.edges.filter("b = 7").count() == 3 and net.edges.filter(F.col("w") <= 0).count() == 0
+
+
+def test_an_index_reads_a_stored_network(spark, duck, monkeypatch):
+    """A build reads the network many times, so proximity is derived once and then scanned."""
+    from util import rows, sql_rows
+
+    from netreach import catalog, index, measure
+
+    seen, build = [], index.build
+    monkeypatch.setattr(index, "build", lambda net, *rest: seen.append(net) or build(net, *rest))
+    monkeypatch.setattr(catalog, "_built", {})
+    monkeypatch.setattr(catalog, "_bare", {})
+    query, sql = catalog.ENTRIES["gkrq_proximity"]
+    assert rows(query(spark, "/root/testdata/sf0.001")) == sql_rows(duck, sql)
+    assert [measure.exchanges(net.edges) for net in seen] == [0]
