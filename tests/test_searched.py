@@ -40,3 +40,21 @@ def test_heavy_edges_stay_off_the_driver(spark, monkeypatch):
     monkeypatch.setattr(catalog, "_built", {})
     catalog.saved_index(spark, SF, "supply")
     assert asked == [derive.supply(spark, SF).edges.filter("w <= 12").count()]
+
+
+def test_spread_equals_reach():
+    import numpy as np
+
+    from netreach.paths import reach, spread
+
+    rng = np.random.default_rng(5)
+    for r in (0, 3, 12):
+        n = 80
+        a, b = rng.integers(0, n, 300), rng.integers(0, n, 300)
+        csr = network.Csr.of(np.arange(n), a[a != b], b[a != b], rng.integers(1, 9, (a != b).sum()))
+        dist, node = rng.integers(0, 14, 9), rng.integers(0, n, 9)
+        want = reach(network.Adjacency(csr.offs, csr.nbr, csr.wt), list(zip(dist.tolist(), range(9), node.tolist())), r)
+        got = spread(csr.offs, csr.nbr, csr.wt, (dist, np.arange(9), node), r)
+        assert {u: (d, h) for u, d, h in zip(*(x.tolist() for x in got))} == want
+    with pytest.raises(OverflowError):
+        spread(csr.offs, csr.nbr, csr.wt, (dist, np.arange(9), node), 1 << 60)
