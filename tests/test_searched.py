@@ -29,6 +29,19 @@ def test_exact_on_random_networks(spark, monkeypatch, limit):
         query.distance(ix, spark.createDataFrame([(0, 3)], "u bigint, p bigint"))
 
 
+@pytest.mark.parametrize("limit", [index.SEARCH_BYTES, 0])
+def test_without_a_cap(spark, monkeypatch, limit):
+    """A path of 30 nodes, whose far end is found at any radius."""
+    monkeypatch.setattr(index.searched_seeds, "__defaults__", (limit,))
+    rows = [(i, i + 1, 1000 + i) for i in range(29)]
+    net = network.normalize(spark.createDataFrame(rows, "a bigint, b bigint, w bigint"))
+    pmap, tags = partition.ranged(net, 3), [("p", 0), ("p", 3), ("q", 29)]
+    built = index.build_searched(net, pmap, index.IndexConfig(3, None), keywords.invert(spark.createDataFrame(tags, "keyword string, node bigint"), pmap))
+    for r in (3000, 10**5):
+        got = {(x["node"], x["keyword"], x["dist"], x["holder"]) for x in query.run(built, ["p", "q"], r).collect()}
+        assert got == baselines.brute(list(range(30)), rows, tags, ["p", "q"], r)
+
+
 def test_heavy_edges_stay_off_the_driver(spark, monkeypatch):
     """Supply's edges beyond the cap lie on no path within it; no more than the others are collected."""
     from conftest import SF
