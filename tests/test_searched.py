@@ -71,3 +71,21 @@ def test_spread_equals_reach():
         assert {u: (d, h) for u, d, h in zip(*(x.tolist() for x in got))} == want
     with pytest.raises(OverflowError):
         spread(csr.offs, csr.nbr, csr.wt, (dist, np.arange(9), node), 1 << 60)
+
+
+def test_graph_on_the_driver_is_no_rows(spark):
+    """Where a session leaves Arrow out of toPandas, edges reach the driver as arrays all the same: 24 bytes each and what sorting takes."""
+    import tracemalloc
+
+    n = 100_000
+    net = network.RoadNetwork(spark.range(n + 1).select(F.col("id").alias("node")), spark.range(n).select(F.col("id").alias("a"), (F.col("id") + 1).alias("b"), F.lit(7).cast("bigint").alias("w")))
+    spark.conf.set("spark.sql.execution.arrow.pyspark.enabled", "false")
+    try:
+        tracemalloc.start()
+        csr = net.csr()
+        most = tracemalloc.get_traced_memory()[1]
+    finally:
+        tracemalloc.stop()
+        spark.conf.set("spark.sql.execution.arrow.pyspark.enabled", "true")
+    assert csr.ids.tolist() == list(range(n + 1)) and csr.nbr[:5].tolist() == [1, 2, 0, 3, 1] and set(csr.wt.tolist()) == {7}
+    assert most < 200 * n, most / n
