@@ -5,7 +5,7 @@ import random
 import pytest
 from pyspark.sql import functions as F
 
-from netreach import baselines, index, keywords, network, partition, query
+from netreach import baselines, index, keywords, network, partition, paths, query
 from netreach.session import shared_folder
 
 
@@ -89,3 +89,65 @@ def test_graph_on_the_driver_is_no_rows(spark):
         spark.conf.set("spark.sql.execution.arrow.pyspark.enabled", "true")
     assert csr.ids.tolist() == list(range(n + 1)) and csr.nbr[:5].tolist() == [1, 2, 0, 3, 1] and set(csr.wt.tolist()) == {7}
     assert most < 200 * n, most / n
+
+
+def _many(spark):
+    """A network with 14 keywords, some of them on nodes of all parts."""
+    rng = random.Random(5)
+    n = 90
+    rows = [(a, b, rng.choice([1, 2, 3, 7])) for a, b in {tuple(sorted((rng.randrange(n), rng.randrange(n)))) for _ in range(220)} if a != b]
+    net = network.normalize(spark.createDataFrame(rows, "a bigint, b bigint, w bigint"), spark.range(n).select(F.col("id").alias("node")))
+    tags = [(f"k{j}", rng.randrange(n)) for j in range(14) for _ in range(1 + j % 6)]
+    pmap = partition.hashed(net, 3)
+    return n, rows, tags, net, pmap, keywords.invert(spark.createDataFrame(tags, "keyword string, node bigint"), pmap)
+
+
+@pytest.mark.parametrize("by", ["driver", "shuffle", "frontier"])
+def test_more_keywords_than_tasks(spark, monkeypatch, by):
+    """However the graph reaches the searches, a keyword has one row of seeds a part, and the seeds of all its nodes."""
+    monkeypatch.setattr(index, "WORKER_BYTES", 0 if by == "frontier" else index.WORKER_BYTES)
+    monkeypatch.setattr(index.searched_seeds, "__defaults__", (index.SEARCH_BYTES if by == "driver" else 0,))
+    monkeypatch.setattr(index, "BLOCK_BYTES", 500)
+    n, rows, tags, net, pmap, inverted = _many(spark)
+    if by != "driver":
+        monkeypatch.setattr(network.RoadNetwork, "csr", None)  # no graph on the driver
+    built = index.build_searched(net, pmap, index.IndexConfig(3, 8), inverted)
+    ix = index.PortalIndex.load(spark, built.save(shared_folder(spark, "searched")))
+    held = [(x["part"], x["keyword"]) for x in ix.fragments.select("part", "keyword").collect()]
+    assert len(held) == len(set(held))
+    requests = [query.Request(i, (f"k{i}", f"k{j}"), r) for i in range(14) for j in (5, 11) for r in (8,) if i not in (5, 11)]
+    got = {(x["query_id"], x["node"], x["keyword"], x["dist"], x["holder"]) for x in query.run_many(ix, requests[::2] + [query.Request(99, ("k5", "k11", "k13"), 5)]).collect()}
+    want = {(q.query_id, *x) for q in requests[::2] + [query.Request(99, ("k5", "k11", "k13"), 5)] for x in baselines.brute(list(range(n)), rows, tags, list(q.keywords), q.r)}
+    assert got == want
+    assert ix.seed.filter("dist = 0 and node = holder").count() == len(set(tags))
+
+
+def test_only_the_keywords_asked_for_are_decoded(spark):
+    """The long rows of searched seeds have a page each: of 15 rows a part, the graph's and two keywords' are read."""
+    from netreach import measure
+
+    *_, net, pmap, inverted = _many(spark)
+    ix = index.PortalIndex.load(spark, index.build_searched(net, pmap, index.IndexConfig(3, 8), inverted).save(shared_folder(spark, "searched")))
+    assert measure.scanned(ix.fragments.filter("keyword = ''"))["rows"] == 3
+    assert measure.scanned(ix.fragments.filter("keyword in ('', 'k5', 'k11')"))["rows"] <= 9
+
+
+def test_parts_searched_by_arrays(monkeypatch):
+    """A part's search finds the same whether it goes by objects or by arrays, also from more holders than the part has nodes."""
+    from types import SimpleNamespace
+
+    import numpy as np
+
+    rng = np.random.default_rng(3)
+    a, b = rng.integers(0, 40, 90), rng.integers(0, 40, 90)
+    csr = network.Csr.of(7 * np.arange(40), 7 * a[a != b], 7 * b[a != b], rng.integers(1, 9, (a != b).sum()))
+    part, dist = query._Part(0), np.sort(rng.integers(0, 12, 200))
+    part.take(SimpleNamespace(keyword="", ids=csr.ids, offs=csr.offs, nbr=csr.nbr, wt=csr.wt))
+    part.take(SimpleNamespace(keyword="k", seed_dist=dist, seed_holder=rng.permutation(1000)[:200], seed_node=7 * rng.integers(0, 40, 200)))
+    calls = []
+    monkeypatch.setattr(query, "MANY", 1)
+    monkeypatch.setattr(query, "spread", lambda *x: calls.append(1) or paths.spread(*x))
+    for r in (3, 10):
+        want = part.expand("k", r)
+        assert {u: (d, h) for u, d, h in zip(*(x.tolist() for x in part.expanded("k", r)))} == want
+    assert calls
